@@ -73,9 +73,10 @@ def forget(df: DataFrame) -> None:
 
 
 def input_bytes(df: DataFrame) -> int:
-    """Catalyst's size estimate of df, for choosing numbers of partitions; never for dropping work."""
-    stats = df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()
-    return int(stats.toString())
+    """Bytes of the files that df is made of, for choosing numbers of partitions; never for dropping work. Sources of unknown size count as 0."""
+    leaves = df._jdf.queryExecution().optimizedPlan().collectLeaves()
+    sizes = [int(str(leaves.apply(i).stats().sizeInBytes())) for i in range(leaves.size())]
+    return sum(x for x in sizes if x < 1 << 60)
 
 
 def parts(df: DataFrame, each: int = 24 << 20, least: int = 0) -> int:

@@ -4,32 +4,62 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+from subgraph_engine import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .bpe_codec import BpeRoundTrip
 from .common import table
 from .quality_rules import QualityRules
+from .substring_dedup import SubstringDedup
+from .token_counts import TokenCounts
 from .url_filter import UrlFilter
 
 #: The rules that the URL filter applies.
 URL_RULES = (("com/", "allow"), ("example.com/en/", "block"), ("www.example.com/en/", "allow"), ("net/es/", "block"), ("net/fr/", "block"))
 
 
+def op2_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    kept = SubstringDedup(width=20).apply(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return kept.select("doc_id", "n_words", "n_removed", F.sha2("text", 256).alias("kept_sha256"))
+
+
 def op3_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return QualityRules().score(table(spark, sf_dir, "documents").select("doc_id", "text")).drop("text")
 
 
+def op4_bpe_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return BpeRoundTrip(_tokenizer_assets.path("word_bpe_49k.json")).apply(table(spark, sf_dir, "documents").select("doc_id", "text")).drop("text")
+
+
+def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return TokenCounts(_tokenizer_assets.path("byte_bpe_50k.json")).apply(table(spark, sf_dir, "documents").select("doc_id", "text")).drop("text")
+
+
 def op9_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return UrlFilter(URL_RULES).apply(table(spark, sf_dir, "pages").select("page_id", "url")).drop("url")
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op2_substring_dedup": op2_substring_dedup,
     "op3_quality_rules": op3_quality_rules,
+    "op4_bpe_round_trip": op4_bpe_round_trip,
+    "op7_token_counts": op7_token_counts,
     "op9_url_filter": op9_url_filter,
 }
 
 _FITS = "(host = '{0}' OR ends_with(host, '.{0}')) AND starts_with(path, '{1}')"
+_WORDS = r"list_filter(string_split_regex(coalesce(text, ''), '[\x20\x09-\x0D]+'), lambda x: x <> '')"
 ORACLES: dict[str, str] = {
+    "op2_substring_dedup": f"""
+WITH split AS (SELECT doc_id, {_WORDS} AS ws FROM documents),
+windows AS (SELECT doc_id, i, array_to_string(ws[i : i + 19], ' ') AS w FROM (SELECT doc_id, ws, unnest(range(1, len(ws) - 18)) AS i FROM split)),
+later AS (SELECT doc_id, i FROM windows QUALIFY row_number() OVER (PARTITION BY w ORDER BY doc_id NULLS FIRST, i) > 1),
+gone AS (SELECT DISTINCT doc_id, unnest(range(i, i + 20)) AS p FROM later),
+word AS (SELECT doc_id, unnest(ws) AS w, unnest(range(1, len(ws) + 1)) AS p FROM split),
+kept AS (SELECT word.doc_id, string_agg(w, ' ' ORDER BY p) AS t, count(*) AS n FROM word ANTI JOIN gone ON word.doc_id = gone.doc_id AND word.p = gone.p GROUP BY word.doc_id)
+SELECT doc_id, CAST(len(ws) AS BIGINT) AS n_words, CAST(len(ws) - coalesce(n, 0) AS BIGINT) AS n_removed, sha256(coalesce(t, '')) AS kept_sha256
+FROM split LEFT JOIN kept USING (doc_id)""",
     "op9_url_filter": """
 WITH cut AS (
   SELECT page_id,
