@@ -212,7 +212,7 @@ class BpeRoundTrip:
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             codec = load(path)
-            for batch in units(batches, text):
+            for batch in units(batches, text, 8 << 20):
                 rows = codec.encode([t or "" for t in batch.column(text).to_pylist()])
                 if digests:
                     new = [pa.array([hashlib.sha256(x).hexdigest() for x in col], pa.string()) for col in ([i for _, i, _ in rows], [d.encode() for _, _, d in rows])]

@@ -237,7 +237,7 @@ class TokenCounts:
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             counter = load(path)
-            for batch in units(batches, text):
+            for batch in units(batches, text, 8 << 20):
                 texts = [t or "" for t in batch.column(text).to_pylist()]
                 n = counter.count(texts)
                 cut = [len(t) if k <= limit else counter.within(t, limit) for t, k in zip(texts, n, strict=True)]
