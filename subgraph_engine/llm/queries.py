@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from .bpe_codec import BpeRoundTrip
 from .common import table
 from .decontamination import Decontamination
+from .html_extraction import HtmlExtraction
 from .line_dedup import LineDedup
 from .lm_scoring import LmScorer
 from .quality_rules import QualityRules
@@ -60,6 +61,10 @@ def op9_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return UrlFilter(URL_RULES).apply(table(spark, sf_dir, "pages").select("page_id", "url")).drop("url")
 
 
+def op10_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return HtmlExtraction().apply(table(spark, sf_dir, "pages"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_line_dedup": op1_line_dedup,
     "op2_substring_dedup": op2_substring_dedup,
@@ -70,6 +75,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op7_token_counts": op7_token_counts,
     "op8_simhash_dedup": op8_simhash_dedup,
     "op9_url_filter": op9_url_filter,
+    "op10_html_extraction": op10_html_extraction,
 }
 
 _FITS = "(host = '{0}' OR ends_with(host, '.{0}')) AND starts_with(path, '{1}')"
