@@ -229,7 +229,7 @@ class LmScorer:
             for s, ws in by.items():
                 rows.append(("w", s, squeeze.compress(np.array([len(ws)] + [words[w] for w in ws], np.int64).tobytes() + b"\n".join(ws))))
             u = table.column("unit")[0].as_py()
-            return pa.table({"unit": pa.array([u] * len(rows), pa.int32()), "kind": [r[0] for r in rows], "shard": pa.array([r[1] for r in rows], pa.int32()), "blob": pa.array([r[2] for r in rows], pa.binary())})
+            return pa.table({"unit": pa.array([u] * len(rows), pa.int32()), "kind": pa.array([r[0] for r in rows], pa.string()), "shard": pa.array([r[1] for r in rows], pa.int32()), "blob": pa.array([r[2] for r in rows], pa.binary())})
 
         def answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             squeeze, expand = zstandard.ZstdCompressor(level=3), zstandard.ZstdDecompressor()
