@@ -356,7 +356,7 @@ def _sets(s, d):
 
 
 query("a_pivot_types", f"{G1} SELECT grp, count(*) FILTER (type = 'click') AS click, count(*) FILTER (type = 'purchase') AS purchase FROM g1 GROUP BY grp")(
-    lambda s, d: _graph(s, d).edges.groupBy("grp").pivot("type", ["click", "purchase"]).agg(F.count("*")).select("grp", *[F.coalesce(c, F.lit(0)).cast("long").alias(c) for c in ("click", "purchase")])
+    lambda s, d: _graph(s, d).edges.groupBy("grp").pivot("type", ["click", "purchase"]).agg(F.count(F.lit(1))).select("grp", *[F.coalesce(c, F.lit(0)).cast("long").alias(c) for c in ("click", "purchase")])
 )
 query("a_closure_ratio", f"{G1} SELECT round((SELECT count(*) FROM ({to_sql(TR, 'g1')})) / (SELECT count(*) FROM ({to_sql(PA, 'g1')})), 6) AS ratio")(
     lambda s, d: match(_graph(s, d), TR).agg(F.count("*").alias("t")).crossJoin(match(_graph(s, d), PA).agg(F.count("*").alias("p"))).select(F.round(F.col("t") / F.col("p"), 6).alias("ratio"))
