@@ -16,6 +16,7 @@ import regex
 
 NEVER = 1 << 40
 _FRESH = regex.compile(r"\p{Cn}")
+_KNOWN: set[str] = set()
 
 
 @lru_cache(1)
@@ -28,7 +29,13 @@ def byte_chars() -> dict[str, int]:
 
 def newly_assigned(text: str) -> bool:
     """Whether a character is unknown to this Python's tables, so that the tokenizer library itself has to class it."""
-    return not text.isascii() and (_FRESH.search(text) is not None or any(unicodedata.category(c) == "Cn" for c in text))
+    if text.isascii():
+        return False
+    new = set(text) - _KNOWN
+    if any(_FRESH.match(c) or unicodedata.category(c) == "Cn" for c in new):
+        return True
+    _KNOWN.update(new)
+    return False
 
 
 class MergeTable:
@@ -123,6 +130,13 @@ class PrefixCoder:
         known = self.table._fits.get
         last, size, count = self.last, self.size, self.count
         for i in range(start + 1, stop + 1):
+            n = size[i - 1] + 1  # mostly, the last token grows by a byte; only one token fits, so the order of trials is free
+            t = inner(word[i - n : i])
+            if t is not None and (i == n or known(last[i - n] << 20 | t)):
+                last.append(t)
+                size.append(n)
+                count.append(count[i - n] + 1)
+                continue
             for n in range(min(i, longest), 0, -1):
                 t = inner(word[i - n : i])
                 if t is not None:

@@ -11,6 +11,7 @@ from __future__ import annotations
 from bisect import bisect_left, bisect_right
 from collections.abc import Iterator
 from functools import lru_cache
+from itertools import accumulate
 
 import pyarrow as pa
 import regex
@@ -24,7 +25,7 @@ from .common import ship, units
 PIECES = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+")
 _CONTRACTED = frozenset(("'s", "'t", "'re", "'ve", "'m", "'ll", "'d"))
 #: Chunks that a worker remembers between record batches.
-REMEMBERED = 200_000
+REMEMBERED = 600_000
 
 
 @lru_cache(4)
@@ -38,12 +39,11 @@ class PrefixCounts:
     def __init__(self, counter: TokenCounter, text: str):
         self.text, self.counter = text, counter
         self._inside: dict[str, list[int]] = {}
-        self.starts = [s for s, _ in counter.spans(text)]
-        self.ends = [e for _, e in counter.spans(text)]
-        sizes = counter.piece_counts({text[s:e] for s, e in zip(self.starts, self.ends, strict=True)})
-        self.before = [0]
-        for s, e in zip(self.starts, self.ends, strict=True):
-            self.before.append(self.before[-1] + sizes[text[s:e]])
+        spans = counter.spans(text)
+        self.starts, self.ends = [s for s, _ in spans], [e for _, e in spans]
+        pieces = [text[s:e] for s, e in spans]
+        sizes = counter.piece_counts(set(pieces))
+        self.before = [0, *accumulate(map(sizes.__getitem__, pieces))]
 
     @property
     def total(self) -> int:
@@ -180,6 +180,10 @@ class TokenCounter:
             out.append(total)
         return out
 
+    def _one(self, chunk: str, known: dict[str, int], before: str) -> int:
+        n = known.get(chunk)
+        return self.chunk_counts({before + chunk})[before + chunk] if n is None else n
+
     def within(self, text: str, limit: int) -> int:
         """Code points of the longest prefix of text with at most `limit` tokens; a special string is never cut."""
         left, done = limit, 0
@@ -191,24 +195,26 @@ class TokenCounter:
                 continue
             lines = self._lines(piece)
             if lines:  # look closely only at the chunks about the limit
-                starts, before, at, total = [], [], 0, 0
+                before, at, total = 0, 0, 0  # tokens and code points before a line
                 for i, line in enumerate(lines):
-                    for j, c in enumerate(line):
-                        starts.append(at)
-                        before.append(total + (i > 0 and j == 0))
-                        total = before[-1] + (self._spaced.get(c) or self.chunk_counts({" " + c})[" " + c] if j else self._plain.get(c) or self.chunk_counts({c})[c])
-                        at += len(c) + (j > 0)
-                        if j == len(line) - 1:
-                            at += 1
+                    before = total + (i > 0)
+                    sizes = [self._one(line[0], self._plain, "")] + [self._one(c, self._spaced, " ") for c in line[1:]]
+                    total = before + sum(sizes)
                     if total > left:
                         break
+                    at += sum(map(len, line)) + len(line)
                 if total <= left:
                     left, done = left - total, done + len(piece)
                     continue
-                k = max(0, bisect_left(before, left) - 2)
-                begin, have = (starts[k], before[k]) if k else (0, 0)
-                end = starts[k + 8] if k + 8 < len(starts) else len(piece)
-                return done + begin + PrefixCounts(self, piece[begin:end]).longest(left - have)
+                sums = [before, *accumulate(sizes, initial=before)][1:]
+                k = max(0, bisect_left(sums, left) - 3)
+                text = " ".join(line)
+                begin = sum(map(len, line[:k])) + max(0, k - 1)
+                end = sum(map(len, line[: k + 8])) + min(len(line), k + 8) - 1
+                have = sums[k] if k else before
+                if k == 0 and i:  # the line's end counts only with what follows it
+                    text, at, have, end = "\n" + text, at - 1, before - 1, end + 1
+                return done + at + begin + PrefixCounts(self, text[begin:end]).longest(left - have)
             counts = PrefixCounts(self, piece)
             if counts.total > left:
                 return done + counts.longest(left)
