@@ -24,13 +24,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import forget, input_bytes, ship, stored, utf8
+from .common import forget, input_bytes, ship, stored, units, utf8
 
 END = 256
 SYMBOLS = 257
 BITS = 9
 #: Input bytes for each unit of documents, and for each shard of the trie and the vocabulary.
-UNIT_INPUT, SHARD_INPUT = 12 << 20, 24 << 20
+UNIT_INPUT, SHARD_INPUT = 6 << 20, 16 << 20
+#: Text bytes whose grams are held at a time.
+STEP_BYTES = 1 << 20
 
 
 def is_train(id_text: str, folds: int = 7, held: int = 2) -> bool:
@@ -162,8 +164,7 @@ class LmScorer:
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             sums = np.zeros(SYMBOLS * SYMBOLS + 1, np.int64)
-            for batch in batches:
-                batch = batch.filter(batch.column("train"))
+            for batch in units((b.filter(b.column("train")) for b in batches), text, STEP_BYTES):
                 raw, at = utf8(batch.column(text))
                 code, _ = gram_codes(lowered(raw), at, 1)
                 first = (code >> 56) == 1
@@ -204,7 +205,7 @@ class LmScorer:
             squeeze = zstandard.ZstdCompressor(level=3)
             words: dict[bytes, int] = {}
             codes, counts = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
-            for batch in table.to_batches():
+            for batch in units(table.to_batches(), text, STEP_BYTES):
                 train = batch.column("train").to_numpy(zero_copy_only=False)
                 for ws, t in zip(words_of(batch), train.tolist(), strict=True):
                     for w, n in Counter(ws).items():
@@ -215,6 +216,9 @@ class LmScorer:
                 u, n = sums_by(code, learn)
                 codes.append(u)
                 counts.append(n)
+                if sum(map(len, codes)) > 4 * len(codes[0]) + 1_000_000:
+                    u, n = sums_by(np.concatenate(codes), np.concatenate(counts))
+                    codes, counts = [u], [n]
             code, n = sums_by(np.concatenate(codes), np.concatenate(counts))
             far = (code >> 56) > 2
             code, n = code[far], n[far]
@@ -275,17 +279,14 @@ class LmScorer:
             grams, counts = {}, {}
             for r in told.to_pylist():
                 (grams if r["kind"] == "g" else counts)[r["shard"]] = np.frombuffer(expand.decompress(r["blob"]), np.float64 if r["kind"] == "g" else np.int64)
-            batches = docs_of.to_batches()
-            coded = []
+            batches = list(units(docs_of.to_batches(), text, STEP_BYTES))
             words: set[bytes] = set()
-            split = []
+            code = np.zeros(0, np.int64)
             for batch in batches:
                 raw, at = utf8(batch.column(text))
-                coded.append(gram_codes(lowered(raw), at, order))
-                split.append(words_of(batch))
-                for ws in split[-1]:
+                code = np.union1d(code, np.unique(gram_codes(lowered(raw), at, order)[0]))
+                for ws in words_of(batch):
                     words.update(ws)
-            code = np.unique(np.concatenate([np.unique(c) for c, _ in coded]))
             value = np.zeros(len(code))
             length = code >> 56
             shard = np.where(length > 2, shard_of(code), -1)
@@ -301,10 +302,12 @@ class LmScorer:
             logs = {w: np.log10(c + 1) for w, c in tally.items()}
             end_log = float(np.log10((end_count if n_train else 0) + 1))
             n_tokens, n_known, base_score, total = [], [], [], []
-            for (c, first), docs_words in zip(coded, split, strict=True):
+            for batch in batches:
+                raw, at = utf8(batch.column(text))
+                c, first = gram_codes(lowered(raw), at, order)
                 v_at = value[np.searchsorted(code, c)]
                 total += np.add.reduceat(v_at, first[:-1]).tolist() if len(first) > 1 else []
-                for ws in docs_words:
+                for ws in words_of(batch):
                     n_tokens.append(len(ws) + 1)
                     n_known.append(sum([tally[w] > 0 for w in ws]) + (end_count > 0))
                     base_score.append(float(sum(map(logs.__getitem__, ws)) + end_log - (len(ws) + 1) * denominator))
