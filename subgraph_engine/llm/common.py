@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 SPACES = r"[\x20\x09-\x0D]+"
 
 #: Text bytes that one work unit of a per-batch operator holds at most, unless a single text is longer.
-UNIT_BYTES = 8 << 20
+UNIT_BYTES = 2 << 20
 
 PACKAGE = Path(__file__).resolve().parents[1]
 

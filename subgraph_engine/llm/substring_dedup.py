@@ -26,6 +26,8 @@ from .quality_rules import span_hashes, word_spans
 
 #: Bytes of packed strings that a bucket holds on average.
 BUCKET_BYTES = 12 << 20
+#: Input bytes for each part in which texts and marks meet.
+PART_BYTES = 3 << 20
 #: Windows in a packed string at most, so that a long holds a mark for each.
 LONGEST_RUN = 60
 _NULL_ID = -(2**63)
@@ -132,7 +134,7 @@ class SubstringDedup:
     merged by place. Texts with fewer than `width` words stay whole. An empty table gives an empty result.
     """
 
-    def __init__(self, width: int = 20, gram: int = 5):
+    def __init__(self, width: int = 20, gram: int = 2):
         self.width, self.gram = width, min(gram, width)
 
     def _hot(self, docs: DataFrame, id: str, text: str, share: float) -> np.ndarray:
@@ -159,7 +161,7 @@ class SubstringDedup:
         cutter = SuperKmers(self.width, self.gram, hot)
 
         def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            squeeze = zstandard.ZstdCompressor(level=3)
+            squeeze = zstandard.ZstdCompressor(level=6)
             for batch in units(batches, text):
                 keys = ids(batch.column(id))
                 low, head, tail, owner, first, begin, norm = cutter.cut(*utf8(batch.column(text)))
@@ -212,10 +214,10 @@ class SubstringDedup:
             told = np.flatnonzero((c > 1) | (mask != full))
             h = [xxhash.xxh3_128_intdigest(xs[i]) for i in told]
             signed = lambda x: np.array(x, np.uint64).astype(np.int64)
-            cols = [signed([x >> 64 for x in h]), signed([x & (2**64 - 1) for x in h]), d[told], k[told], mask[told].astype(np.int64), full[told].astype(np.int64)]
+            cols = [signed([x >> 64 for x in h]), np.array([x & 0x7FFFFFFF for x in h], np.int32), d[told], k[told], mask[told].astype(np.int64), full[told].astype(np.int64)]
             yield pa.RecordBatch.from_arrays([pa.array(x) for x in cols], ["x1", "x2", "doc0", "word0", "fresh", "full"])
 
-        return packed.repartitionById(buckets, F.col("bucket")).select("blob").mapInArrow(answer, "x1 long, x2 long, doc0 long, word0 long, fresh long, full long")
+        return packed.repartitionById(buckets, F.col("bucket")).select("blob").mapInArrow(answer, "x1 long, x2 int, doc0 long, word0 long, fresh long, full long")
 
     def _occurrences(self, docs: DataFrame, id: str, text: str, hot: np.ndarray) -> DataFrame:
         cutter = SuperKmers(self.width, self.gram, hot)
@@ -227,10 +229,10 @@ class SubstringDedup:
                 data = norm.tobytes()
                 h = b"".join([xxhash.xxh3_128_digest(data[s:e]) for s, e in zip(begin[head].tolist(), (begin[tail + 1] - 1).tolist(), strict=True)])
                 h = np.frombuffer(h, ">i8").reshape(-1, 2).astype(np.int64)
-                cols = [np.ascontiguousarray(h[:, 0]), np.ascontiguousarray(h[:, 1]), keys[owner], (head - first[owner]).astype(np.int32)]
+                cols = [np.ascontiguousarray(h[:, 0]), (h[:, 1] & 0x7FFFFFFF).astype(np.int32), keys[owner], (head - first[owner]).astype(np.int32)]
                 yield pa.RecordBatch.from_arrays([pa.array(x) for x in cols], ["x1", "x2", "doc", "word"])
 
-        return docs.select(id, text).mapInArrow(occur, "x1 long, x2 long, doc long, word int")
+        return docs.select(id, text).mapInArrow(occur, "x1 long, x2 int, doc long, word int")
 
     def marks(self, docs: DataFrame, id: str = "doc_id", text: str = "text") -> DataFrame:
         """(doc, marks): for each document with a repeated window, its (word, bits): windows from that word on that start earlier elsewhere."""
@@ -250,30 +252,52 @@ class SubstringDedup:
         keep = [c for c in docs.columns if c not in names]
         schema = T.StructType([T.StructField(f.name, f.dataType) for f in docs.schema if f.name in keep] + [T.StructField(c, T.LongType()) for c in names])
 
-        def drop(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for batch in batches:
-                texts, totals, gone = [], [], []
-                for t, m in zip(batch.column(text), batch.column("_marks"), strict=True):
-                    words = (t.as_py() or "").encode().split()
-                    totals.append(len(words))
-                    if m.is_valid:
-                        cover = np.zeros(len(words) + 1, np.int64)
-                        at = np.array([x["word"] for x in m.as_py()], np.int64)
-                        bits = np.array([x["bits"] for x in m.as_py()], np.int64).view(np.uint64)
-                        on = np.unpackbits(bits.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").astype(bool)
-                        i, j = np.nonzero(on)
-                        start = at[i] + j
-                        start = start[start + width <= len(words)]
-                        np.add.at(cover, start, 1)
-                        np.add.at(cover, start + width, -1)
-                        kept = np.cumsum(cover)[:-1] == 0
-                        words = [w for w, k in zip(words, kept.tolist(), strict=True) if k]
-                    gone.append(totals[-1] - len(words))
-                    texts.append(b" ".join(words).decode())
-                new = {text: pa.array(texts, pa.string()), "n_words": pa.array(totals, pa.int64()), "n_removed": pa.array(gone, pa.int64())}
-                yield pa.RecordBatch.from_arrays([new.get(c, batch.column(c) if c not in new else None) for c in [*keep, *names]], [*keep, *names])
-
-        marks = self.marks(docs, id, text)
-        key = F.coalesce(F.col(id).cast("long"), F.lit(_NULL_ID))
-        joined = docs.select(*keep, key.alias("_doc")).join(marks.withColumnsRenamed({"doc": "_doc", "marks": "_marks"}), "_doc", "left").drop("_doc")
-        return joined.mapInArrow(drop, schema)
+        def drop(batch: pa.RecordBatch, marks: dict[int, list[dict]]) -> pa.RecordBatch:
+            texts, totals, gone = [], [], []
+            for t, d in zip(batch.column(text).to_pylist(), ids(batch.column(id)).tolist(), strict=True):
+                words = (t or "").encode().split()
+                totals.append(len(words))
+                found = marks.get(d)
+                if found:
+                    cover = np.zeros(len(words) + 1, np.int64)
+                    at = np.array([x["word"] for x in found], np.int64)
+                    bits = np.array([x["bits"] for x in found], np.int64)
+                    on = np.unpackbits(bits.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").astype(bool)
+                    i, j = np.nonzero(on)
+                    start = at[i] + j
+                    start = start[start + width <= len(words)]
+                    np.add.at(cover, start, 1)
+                    np.add.at(cover, start + width, -1)
+                    words = [w for w, k in zip(words, (np.cumsum(cover)[:-1] == 0).tolist(), strict=True) if k]
+                gone.append(totals[-1] - len(words))
+                texts.append(b" ".join(words).decode())
+            new = {text: pa.array(texts, pa.string()), "n_words": pa.array(totals, pa.int64()), "n_removed": pa.array(gone, pa.int64())}
+            return pa.RecordBatch.from_arrays([new[c] if c in new else batch.column(c) for c in schema.names], schema.names)
+
+        n_parts = max(docs.sparkSession.sparkContext.defaultParallelism, -(-input_bytes(docs) // PART_BYTES))
+        part = F.pmod(F.xxhash64(F.coalesce(F.col(id).cast("long"), F.lit(_NULL_ID))), F.lit(n_parts)).cast("int")
+
+        def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            """Rows in compressed blobs, one for each part and unit."""
+            squeeze = zstandard.ZstdCompressor(level=3)
+            for batch in units(batches, text, 4 << 20):
+                parts = batch.column("_part").to_numpy(zero_copy_only=False)
+                rows = batch.select(keep)
+                out_p, out_x = [], []
+                for p in np.unique(parts).tolist():
+                    sink = pa.BufferOutputStream()
+                    with pa.ipc.new_stream(sink, rows.schema) as writer:
+                        writer.write_batch(rows.take(pa.array(np.flatnonzero(parts == p))))
+                    out_p.append(p)
+                    out_x.append(squeeze.compress(sink.getvalue().to_pybytes()))
+                yield pa.RecordBatch.from_arrays([pa.array(out_p, pa.int32()), pa.array(out_x, pa.binary())], ["part", "blob"])
+
+        def finish(rows: pa.Table, marked: pa.Table) -> pa.Table:
+            marks = dict(zip(marked.column("doc").to_pylist(), marked.column("marks").to_pylist(), strict=True))
+            expand = zstandard.ZstdDecompressor()
+            batches = [b for x in rows.column("blob") for b in pa.ipc.open_stream(expand.decompress(x.as_py()))]
+            return pa.Table.from_batches([drop(b, marks) for b in batches] or [pa.RecordBatch.from_pylist([], schema=pa.schema([]))])
+
+        blobs = docs.select(*keep, part.alias("_part")).mapInArrow(pack, "part int, blob binary")
+        marks = self.marks(docs, id, text).select("doc", "marks", F.pmod(F.xxhash64("doc"), F.lit(n_parts)).cast("int").alias("part"))
+        return blobs.groupBy("part").cogroup(marks.groupBy("part")).applyInArrow(finish, schema)
