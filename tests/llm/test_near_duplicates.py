@@ -1,9 +1,12 @@
+import random
 import re
 
 import pyarrow.parquet as pq
+import pytest
 import xxhash
 from pyspark.sql import functions as F
 
+from subgraph_engine.llm import line_dedup
 from subgraph_engine.llm import queries as Q
 from subgraph_engine.llm.common import components
 from subgraph_engine.llm.line_dedup import LineDedup
@@ -147,3 +150,28 @@ def test_lines_of_repeated_rows_and_clashing_columns(spark):
     d = spark.createDataFrame([(None, "a b c d e f", 5), (1, "A b c d e f", 6), (1, "A b c d e f", 7)], "doc_id long, text string, n_lines int")
     assert sorted((r.doc_id is None, r.text) for r in LineDedup().replace(d).collect()) == [(False, ""), (False, ""), (True, "a b c d e f")]
     assert LineDedup().apply(d.limit(0)).count() == 0
+
+
+def roots_of_search(spark, ids, links):
+    """Roots by the search, where each key is (its number, links among ids)."""
+    rows = [(k, k * 1000 + i, [k * 1000 + b for a, b in both if a == i]) for k, pairs in links.items() for both in [pairs + [(b, a) for a, b in pairs]] for i in ids]
+    table = spark.createDataFrame(rows, "key int, id long, to array<long>")
+    found = components(line_dedup.spanning_links(table, lambda a, b: f"array_contains({a}.to, {b}.id)"))
+    return {i: i for _, i, _ in rows} | {r.node: r.root for r in found.collect()}
+
+
+def test_links_between_rows_that_two_heads_reach_at_once(spark):
+    got = roots_of_search(spark, [0, 1, 2, 3, 4, 10, 11], {0: [(1, 10), (2, 11), (10, 11)]})
+    assert got == {0: 0, 1: 1, 2: 1, 3: 3, 4: 4, 10: 1, 11: 1}
+
+
+@pytest.mark.parametrize("others", [0, 2, 1000])
+def test_search_equals_brute_force(spark, monkeypatch, others):
+    monkeypatch.setattr(line_dedup, "OTHERS", others)
+    rng = random.Random(others)
+    links = {k: [tuple(rng.sample(range(40), 2)) for _ in range(5 * (k + 1))] for k in range(8)}
+    u = Union(k * 1000 + i for k in links for i in range(40))
+    for k, pairs in links.items():
+        for a, b in pairs:
+            u.join(k * 1000 + a, k * 1000 + b)
+    assert roots_of_search(spark, range(40), links) == {i: u.find(i) for i in u.up}
