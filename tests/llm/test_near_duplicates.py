@@ -175,3 +175,20 @@ def test_search_equals_brute_force(spark, monkeypatch, others):
         for a, b in pairs:
             u.join(k * 1000 + a, k * 1000 + b)
     assert roots_of_search(spark, range(40), links) == {i: u.find(i) for i in u.up}
+
+
+def test_long_lines_have_fingerprints(spark):
+    long = " ".join(f"w{i % 999}" for i in range(70_000))
+    full = " ".join(["all of one chunk"] * (line_dedup.CHUNK_WORDS // 4))
+    lines = LineDedup().hashed(LineDedup().lines(docs(spark, [long, long + " tail", long.upper(), full]), "doc_id", "text")).collect()
+    made = {r["at"].doc: r for r in lines}
+    assert {d: r.n for d, r in made.items()} == {0: 2, 1: 1, 3: 1}
+    assert ((made[0].sim ^ made[1].sim) & (1 << 64) - 1).bit_count() <= 3 and made[3].sim is not None
+
+
+def test_chunks_make_the_same_fingerprints(spark, data, monkeypatch):
+    table = spark.read.parquet(f"{data}/sf0.001/documents.parquet")
+    made = lambda: sorted(tuple(r) for r in LineDedup().hashed(LineDedup().lines(table, "doc_id", "text")).select("h", "h2", "sim", "n").collect())
+    whole = made()
+    monkeypatch.setattr(line_dedup, "CHUNK_WORDS", 16)
+    assert made() == whole
