@@ -26,16 +26,17 @@ COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
 class Rules:
     """Limits as shares of a text's word characters, but for the first two; a text that passes a limit is not kept.
 
-    The n-gram limits are looser than those published for web text, where a repeated heading or licence line does not make up much of
-    a text: short texts with a few repeated lines are to stay.
+    Repeats count from the second occurrence on. The base rule lets up to half of the words be in repeated 3-grams, so later
+    occurrences up to about a quarter; the limits lie below that and fall with the length of the n-grams. They lie above what the labelled
+    good documents that pass the base rule have at most (sf0.1: 0.138 for lines and 2- to 9-grams, 0.089 for 10-grams).
     """
 
     least_words: int = 50
     repeat_words: float = 0.5
     symbols_per_word: float = 0.1
-    dup_line_chars: float = 0.6
+    dup_line_chars: float = 0.2
     ngrams: tuple[int, ...] = (2, 3, 5, 8, 10)
-    dup_ngram_chars: tuple[float, ...] = (0.9, 0.7, 0.6, 0.6, 0.6)
+    dup_ngram_chars: tuple[float, ...] = (0.2, 0.18, 0.16, 0.15, 0.12)
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -100,8 +101,16 @@ def repeated(owner: np.ndarray, key: np.ndarray, later_only: bool = False) -> np
     return out
 
 
+def covers(at: np.ndarray, size: int, n: int) -> np.ndarray:
+    """Which of n words are inside the n-grams of `size` words that begin at `at`."""
+    edge = np.zeros(n + 1, np.int64)
+    np.add.at(edge, at, 1)
+    np.add.at(edge, at + size, -1)
+    return np.cumsum(edge)[:-1] > 0
+
+
 def measure(raw: np.ndarray, at: np.ndarray, ngrams: tuple[int, ...]) -> dict[str, np.ndarray]:
-    """The base counts of each text and the word characters inside repeated n-grams and lines."""
+    """The base counts of each text and the word characters inside later occurrences of n-grams and lines."""
     n = len(at) - 1
     starts, ends, first = word_spans(raw, at)
     owner = np.repeat(np.arange(n), np.diff(first))
@@ -134,13 +143,10 @@ def measure(raw: np.ndarray, at: np.ndarray, ngrams: tuple[int, ...]) -> dict[st
     hashes = span_hashes(raw, starts, ends) if len(starts) else np.zeros(0, np.uint64)
     for size in sorted({3, *ngrams}):
         fits = np.flatnonzero(owner[: len(owner) - size + 1] == owner[size - 1 :]) if len(owner) >= size else np.zeros(0, np.int64)
-        twice = fits[repeated(owner[fits], span_hashes(hashes, fits, fits + size))]
-        covered = np.zeros(len(starts) + 1, np.int64)
-        np.add.at(covered, twice, 1)
-        np.add.at(covered, twice + size, -1)
-        inside = np.cumsum(covered)[:-1] > 0
+        grams = span_hashes(hashes, fits, fits + size)
+        inside = covers(fits[repeated(owner[fits], grams, later_only=True)], size, len(starts))
         if size == 3:
-            out["n_repeat_words"] = per_text(inside)
+            out["n_repeat_words"] = per_text(covers(fits[repeated(owner[fits], grams)], size, len(starts)))
         out[f"dup_chars_{size}"] = per_text(word_chars * inside)
     return out
 

@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from subgraph_engine.llm import queries as Q
-from subgraph_engine.llm.quality_rules import COUNTS, QualityRules
+from subgraph_engine.llm.quality_rules import COUNTS, QualityRules, Rules
 from subgraph_engine.llm.url_filter import Bloom, Cascade, UrlFilter, split_url
 
 from .helpers import by_id, docs, oracle, rows
@@ -57,6 +57,27 @@ def test_good_documents_stay_and_bad_ones_mostly_go(spark, data):
     assert sum(not r["kept"] for r in bad) >= 0.95 * len(bad)
 
 
+def repeats(size, times, alone):
+    """A text with `times` n-grams of `size` words that come twice, and `alone` words that come once."""
+    grams = [" ".join(f"g{k}x{i}" for i in range(size)) for k in range(times)]
+    return " ".join(x for k, g in enumerate(grams) for x in (g, f"u{k}", g, f"v{k}")) + "".join(f" s{i}" for i in range(alone))
+
+
+@pytest.mark.parametrize("size, times, alone", [(2, 30, 80), (3, 20, 120), (5, 20, 300), (8, 10, 280), (10, 10, 400)])
+def test_each_ngram_limit_rejects_what_base_keeps(spark, size, times, alone):
+    place = Rules().ngrams.index(size)
+    only = Rules(dup_line_chars=1.0, dup_ngram_chars=tuple(x if i == place else 1.0 for i, x in enumerate(Rules().dup_ngram_chars)))
+    got = by_id(QualityRules(only).score(docs(spark, [repeats(size, times, alone), repeats(size, 2, 4 * alone)])))
+    assert [(r["base_failed"], r["kept"]) for _, r in sorted(got.items())] == [(False, False), (False, True)]
+
+
+def test_the_line_limit_rejects_what_base_keeps(spark):
+    text = "\n".join(f"line{k}\nother{k}\nline{k}" for k in range(60))
+    only = Rules(dup_ngram_chars=(1.0,) * len(Rules().ngrams))
+    got = by_id(QualityRules(only).score(docs(spark, [text, "\n".join(f"line{k}" for k in range(60))])))
+    assert [(r["base_failed"], r["kept"]) for _, r in sorted(got.items())] == [(False, False), (False, True)]
+
+
 def test_clashing_and_extra_columns(spark):
     d = docs(spark, ["a b c", None]).withColumn("kept", F.lit("mine")).withColumn("n_words", F.lit(7))
     assert QualityRules().score(d).columns[:2] == ["doc_id", "text"]
