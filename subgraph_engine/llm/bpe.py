@@ -9,12 +9,15 @@ from __future__ import annotations
 
 import json
 import unicodedata
+from bisect import bisect_left
 from collections.abc import Iterable, Sequence
-from functools import lru_cache
+from functools import cached_property, lru_cache
 
 import regex
 
 NEVER = 1 << 40
+#: Pairs of tokens of which it is remembered whether they fit.
+FITS = 400_000
 _FRESH = regex.compile(r"\p{Cn}")
 _KNOWN: set[str] = set()
 
@@ -66,7 +69,7 @@ class MergeTable:
             self.parts.setdefault(made, (left, right, r))
         self.longest = max(map(len, [*self.inner, *self.final]))
         self.size = {i: len(b) for d in (self.inner, self.final) for b, i in d.items()}
-        self._fits: dict[int, bool] = {}
+        self.known: dict[int, bool] = {}
         self._spines: dict[tuple[int, int], list[tuple[int, int]]] = {}
 
     def spine(self, token: int, side: int) -> list[tuple[int, int]]:
@@ -84,7 +87,7 @@ class MergeTable:
     def fits(self, left: int, right: int) -> bool:
         """Whether no merge ever crosses the border between the two tokens."""
         key = left << 20 | right
-        known = self._fits.get(key)
+        known = self.known.get(key)
         if known is None:
             known = True
             for x, x_end in self.spine(left, 1):
@@ -95,24 +98,45 @@ class MergeTable:
                         break
                 if not known:
                     break
-            if len(self._fits) > 2_000_000:
-                self._fits.clear()
-            self._fits[key] = known
+            if len(self.known) > FITS:
+                self.known.clear()
+            self.known[key] = known
         return known
 
-    @property
+    def _far(self, reach: dict[int, tuple[list[int], list[int]]], token: int, before: int) -> int:
+        """The most that merges of ranks below `before` reach from the right edge of token, each while its left symbol still stands."""
+        most = 0
+        for x, until in self.spine(token, 1):
+            if x in reach:
+                ranks, far = reach[x]
+                k = bisect_left(ranks, min(until, before))
+                most = max(most, far[k - 1] if k else 0)
+        return most
+
+    @cached_property
+    def settles(self) -> dict[int, int]:
+        """For each token, the bytes after its end that decide whether the border there stays.
+
+        A merge takes its left symbol's right neighbour, unless that one's right edge is taken by a merge of a lower rank before, which again
+        may be forestalled further right. The longest such chain, for merges in the order of rank, bounds what has to be seen.
+        """
+        reach: dict[int, tuple[list[int], list[int]]] = {}
+        for _, (left, right, rank) in sorted(self.parts.items(), key=lambda p: p[1][2]):
+            ranks, far = reach.setdefault(left, ([], []))
+            there = self.size[right] + self._far(reach, right, rank)
+            far.append(max(there, far[-1] if far else 0))
+            ranks.append(rank)
+        return {t: max(1, self._far(reach, t, NEVER)) for d in (self.inner, self.final) for t in d.values()}
+
+    @cached_property
+    def stems(self) -> frozenset[bytes]:
+        """The beginnings of tokens, their whole bytes left out unless they go on, or may end the word."""
+        return frozenset(b[:k] for b in self.inner for k in range(1, len(b))) | frozenset(b[:k] for b in self.final for k in range(1, len(b) + 1))
+
+    @cached_property
     def lookahead(self) -> int:
-        """Symbols after a border that decide whether a merge crosses it, sufficient for every text: the longest chain of merges, each of
-        which can take the edge that the one before needs, measured by the bytes that they reach over."""
-        if not hasattr(self, "_lookahead"):
-            reach: dict[int, int] = {}
-            most = 1
-            for made, (left, right, _) in sorted(self.parts.items(), key=lambda p: p[1][2]):
-                far = self.size[right] + max(reach.get(x, 0) for x, _ in self.spine(right, 1))
-                reach[left] = max(reach.get(left, 0), far)
-                most = max(most, far)
-            self._lookahead = most
-        return self._lookahead
+        """Bytes after a border that decide whether a merge crosses it, sufficient for every text: the most that any token needs."""
+        return max(self.settles.values())
 
 
 class PrefixCoder:
@@ -127,7 +151,7 @@ class PrefixCoder:
 
     def _extend(self, word: bytes, start: int, stop: int) -> None:
         inner, fits, longest = self.table.inner.get, self.table.fits, self.table.longest
-        known = self.table._fits.get
+        known = self.table.known.get
         last, size, count = self.last, self.size, self.count
         for i in range(start + 1, stop + 1):
             n = size[i - 1] + 1  # mostly, the last token grows by a byte; only one token fits, so the order of trials is free

@@ -142,3 +142,53 @@ def test_odd_rows_and_empty_tables(spark, byte_lib):
         assert rows[i]["n_tokens"] == len(byte_lib.encode(t or "", add_special_tokens=False).ids), repr(t)[:50]
     assert TokenCounts(BYTE).apply(docs(spark, [])).count() == 0 and BpeRoundTrip(WORD).apply(docs(spark, [])).count() == 0
     assert BpeRoundTrip(WORD).apply(docs(spark, ["a b"]), digests=False).first().decoded == "a</w> b</w>"
+
+
+def test_long_runs_pass_in_blocks(word_lib, monkeypatch):
+    from subgraph_engine.llm import bpe_codec
+
+    monkeypatch.setattr(bpe_codec, "BLOCK", 50)
+    codec, rng = BpeCodec(WORD), random.Random(11)
+    assert len(list(bpe_codec.blocks_of("it's" * 200))) == 1
+    texts = ["ab" * 300, "ABCdef" * 80 + "it's" * 30, "!?" * 200 + "'s", "日本語" * 100, "é" * 300, "é" * 200, "İ" * 150, "1" * 200, "x<|endoftext|>" * 30, "word " * 100 + "z" * 400, "가각" * 120, "ΣΑΣ" * 60]
+    texts += ["".join(rng.choice("abc'sreé1!. <|>") for _ in range(400)) for _ in range(60)]
+    for text in texts:
+        want = word_lib.encode(text, add_special_tokens=False).ids
+        assert list(codec.stream([text])) == want, text[:40]
+        assert len(list(bpe_codec.blocks_of(text))) > 1 or "'" in text or "<" in text
+
+
+def test_every_text_goes_through_the_transducer_and_the_decoder(monkeypatch):
+    from subgraph_engine.llm import bpe_codec
+
+    fed, said, read = [], [], []
+    for kind, log in ((bpe_codec.TextTransducer, fed), (bpe_codec.FileDecoder, said)):
+        monkeypatch.setattr(kind, "feed", lambda self, x, *a, f=kind.feed, log=log: log.append(x) or f(self, x, *a))
+    monkeypatch.setattr(bpe_codec.Automaton, "read", lambda self, s, d, out, f=bpe_codec.Automaton.read: read.append(d) or f(self, s, d, out))
+    codec = BpeCodec(WORD)
+    texts = ["one two", "three", "two " * 9, "a" * 5000]
+    for t in texts:
+        codec.digests(t)
+    assert fed == texts and len(said) == len(texts)
+    assert {b"one", b"two", b"three", b"a" * 5000} <= set(read)
+
+
+def test_lookahead_is_tight_and_sufficient():
+    table, rng = MergeTable(WORD), random.Random(13)
+    assert table.lookahead < 200
+    codec = BpeCodec(WORD)
+    for alphabet in (b"theinganers", b"ha", b"aeo", b"!?.", b"abtheings'. \xc3\xa9\xe2\x80\x99noa"):
+        for _ in range(200):
+            w = bytes(rng.choice(alphabet) for _ in range(rng.randint(1, 60)))
+            ids = []
+            codec.machine.close(codec.machine.read(0, w, ids), ids)
+            assert ids == plain_merge(table, w)
+    assert max(map(len, codec.machine.text)) <= table.lookahead + table.longest
+
+
+def test_repeated_rows_and_clashing_columns(spark):
+    df = spark.createDataFrame([(1, "a b", "x", 7)] * 2 + [(None, None, None, None)], "doc_id long, text string, decoded_sha256 string, n_bytes long")
+    out = BpeRoundTrip(WORD).apply(df).collect()
+    assert len(out) == 3 and out[0] == out[1] and len(out[0].decoded_sha256) == 64 and out[0].n_bytes == 7
+    out = TokenCounts(BYTE).apply(df).collect()
+    assert len(out) == 3 and out[0] == out[1] and out[0].n_bytes == 3 and out[0].decoded_sha256 == "x"
