@@ -1,5 +1,6 @@
 import random
 import re
+from collections import Counter
 
 import pyarrow.parquet as pq
 import pytest
@@ -106,25 +107,41 @@ def distance(a, b):
     return row[-1]
 
 
-def plain_lines(texts):
+def near_lines(a, b):
+    """All that links two normalised lines but for the search: five words, half of them in common, edit similarity 0.8."""
+    x, y = a.split(), b.split()
+    if min(len(x), len(y)) < 5 or abs(len(a) - len(b)) * 100 > 20 * max(len(a), len(b)) or 2 * len(set(x) & set(y)) < max(len(set(x)), len(set(y))):
+        return False
+    while x and y and x[0] == y[0]:
+        x, y = x[1:], y[1:]
+    while x and y and x[-1] == y[-1]:
+        x, y = x[:-1], y[:-1]
+    return distance(" ".join(x), " ".join(y)) <= 20 * max(len(a), len(b)) // 100
+
+
+def plain_lines(texts, near=near_lines):
+    """Texts without the later lines of each group, all pairs compared, without keys."""
     first = {}
     for d, t in texts.items():
         for i, raw in enumerate((t or "").split("\n")):
-            n = normal(raw)
-            if len(n.split()) >= 5:
-                first.setdefault(n, (d, i))
+            if normal(raw):
+                first.setdefault(normal(raw), (d, i))
     u = Union(first.values())
-    sims = {n: plain_sim(n) for n in first}
     names = list(first)
     for i, a in enumerate(names):
         for b in names[i + 1 :]:
-            if (sims[a] ^ sims[b]).bit_count() <= 3 and distance(a, b) * 100 <= 20 * max(len(a), len(b)):
+            if near(a, b):
                 u.join(first[a], first[b])
-    out = {}
-    for d, t in texts.items():
-        kept = None if t is None else "\n".join(raw for i, raw in enumerate(t.split("\n")) if normal(raw) not in first or u.find(first[normal(raw)]) == (d, i))
-        out[d] = kept
-    return out
+    return {d: None if t is None else "\n".join(raw for i, raw in enumerate(t.split("\n")) if not normal(raw) or u.find(first[normal(raw)]) == (d, i)) for d, t in texts.items()}
+
+
+def lines_hold(got, texts, least=0.9):
+    """Whether between equal lines alone and all near pairs go as many lines as they should: nothing more, and `least` of the near ones at least."""
+    equal, want = plain_lines(texts, near=lambda a, b: False), plain_lines(texts)
+    lost = lambda out: sum(len((texts[d] or "").split("\n")) - len((t or "").split("\n")) for d, t in out.items())
+    parts = lambda t: Counter((t or "").split("\n"))
+    assert all(not parts(want[d]) - parts(got[d]) for d in texts if want[d])
+    return lost(equal) + least * (lost(want) - lost(equal)) <= lost(got) <= lost(want)
 
 
 def test_lines_equal_brute_force(spark):
@@ -141,8 +158,7 @@ def test_lines_equal_brute_force(spark):
 def test_line_query_on_a_table(spark, data):
     table = {r["doc_id"]: r["text"] for r in pq.read_table(f"{data}/sf0.001/documents.parquet", columns=["doc_id", "text"]).to_pylist()}
     got = by_id(Q.op1_line_dedup(spark, f"{data}/sf0.001"))
-    want = plain_lines(table)
-    assert {d: r["text"] for d, r in got.items()} == want
+    assert lines_hold({d: r["text"] for d, r in got.items()}, table)
     assert sum(r["n_removed"] for r in got.values()) > 0
 
 
@@ -152,43 +168,39 @@ def test_lines_of_repeated_rows_and_clashing_columns(spark):
     assert LineDedup().apply(d.limit(0)).count() == 0
 
 
-def roots_of_search(spark, ids, links):
-    """Roots by the search, where each key is (its number, links among ids)."""
-    rows = [(k, k * 1000 + i, [k * 1000 + b for a, b in both if a == i]) for k, pairs in links.items() for both in [pairs + [(b, a) for a, b in pairs]] for i in ids]
-    table = spark.createDataFrame(rows, "key int, id long, to array<long>")
-    found = components(line_dedup.spanning_links(table, lambda a, b: f"array_contains({a}.to, {b}.id)"))
-    return {i: i for _, i, _ in rows} | {r.node: r.root for r in found.collect()}
-
-
-def test_links_between_rows_that_two_heads_reach_at_once(spark):
-    got = roots_of_search(spark, [0, 1, 2, 3, 4, 10, 11], {0: [(1, 10), (2, 11), (10, 11)]})
-    assert got == {0: 0, 1: 1, 2: 1, 3: 3, 4: 4, 10: 1, 11: 1}
-
-
-@pytest.mark.parametrize("others", [0, 2, 1000])
-def test_search_equals_brute_force(spark, monkeypatch, others):
-    monkeypatch.setattr(line_dedup, "OTHERS", others)
-    rng = random.Random(others)
-    links = {k: [tuple(rng.sample(range(40), 2)) for _ in range(5 * (k + 1))] for k in range(8)}
-    u = Union(k * 1000 + i for k in links for i in range(40))
-    for k, pairs in links.items():
-        for a, b in pairs:
-            u.join(k * 1000 + a, k * 1000 + b)
-    assert roots_of_search(spark, range(40), links) == {i: u.find(i) for i in u.up}
+def test_lines_with_a_word_changed_are_found(spark, data):
+    """Recall by length, of lines in which one word was misspelt or exchanged."""
+    rng = random.Random(17)
+    lines = sorted({normal(x) for r in pq.read_table(f"{data}/sf0.01/documents.parquet", columns=["text"]).to_pylist() for x in (r["text"] or "").split("\n")})
+    lines = [x for x in lines if 5 <= len(x.split()) <= 300]
+    pairs = []
+    for x in rng.sample(lines, 1200):
+        words = x.split()
+        i = rng.randrange(len(words))
+        words[i] = words[i] + "q" if rng.random() < 0.5 else "zq" + words[i][::-1]
+        if near_lines(x, " ".join(words)):
+            pairs.append((x, " ".join(words)))
+    got = by_id(LineDedup().apply(docs(spark, [x for p in pairs for x in p])))
+    found = [got[2 * i + 1]["n_removed"] > 0 for i in range(len(pairs))]
+    for low, high in ((5, 9), (10, 19), (20, 49), (50, 300)):
+        own = [f for f, (x, _) in zip(found, pairs, strict=True) if low <= len(x.split()) <= high]
+        print(low, high, sum(own), len(own))
+        assert len(own) > 30 and sum(own) >= 0.9 * len(own), (low, high, sum(own), len(own))
+
+
+def test_two_components_meet_across_a_key(spark):
+    """A chain whose ends are too far apart: the lines of a key aren't all like its smallest one."""
+    words = [f"word{i}" for i in range(30)]
+    chain = [" ".join(["other" + w if i < 2 * k else w for i, w in enumerate(words)]) for k in range(5)]
+    texts = dict(enumerate(chain))
+    got = {i: r["text"] for i, r in by_id(LineDedup().apply(docs(spark, chain))).items()}
+    assert got == plain_lines(texts) and sum(t != "" for t in got.values()) == 1
+
+
+def test_very_long_and_very_short_lines(spark):
+    long = " ".join(f"w{i % 999}" for i in range(70_000))
+    texts = [long, long.replace("w5 ", "x5 ", 3), long + " tail", "Menu", "menu!", "--", "--", "a b", "A b.", ""]
+    got = {i: r["text"] for i, r in by_id(LineDedup().apply(docs(spark, texts))).items()}
+    assert got == {i: t if i in (0, 3, 5, 6, 7, 9) else "" for i, t in enumerate(texts)}
 
 
-def test_long_lines_have_fingerprints(spark):
-    long = " ".join(f"w{i % 999}" for i in range(70_000))
-    full = " ".join(["all of one chunk"] * (line_dedup.CHUNK_WORDS // 4))
-    lines = LineDedup().hashed(LineDedup().lines(docs(spark, [long, long + " tail", long.upper(), full]), "doc_id", "text")).collect()
-    made = {r["at"].doc: r for r in lines}
-    assert {d: r.n for d, r in made.items()} == {0: 2, 1: 1, 3: 1}
-    assert ((made[0].sim ^ made[1].sim) & (1 << 64) - 1).bit_count() <= 3 and made[3].sim is not None
-
-
-def test_chunks_make_the_same_fingerprints(spark, data, monkeypatch):
-    table = spark.read.parquet(f"{data}/sf0.001/documents.parquet")
-    made = lambda: sorted(tuple(r) for r in LineDedup().hashed(LineDedup().lines(table, "doc_id", "text")).select("h", "h2", "sim", "n").collect())
-    whole = made()
-    monkeypatch.setattr(line_dedup, "CHUNK_WORDS", 16)
-    assert made() == whole

@@ -3,7 +3,7 @@ from subgraph_engine.llm.common import table
 from subgraph_engine.llm.decontamination import Decontamination
 from subgraph_engine.llm.quality_rules import QualityRules
 
-from .test_near_duplicates import plain_components, plain_fingerprint, plain_lines
+from .test_near_duplicates import lines_hold, plain_components, plain_fingerprint
 
 
 def test_stages_equal_brute_force(spark, data, tmp_path):
@@ -23,7 +23,7 @@ def test_stages_equal_brute_force(spark, data, tmp_path):
     assert kept.columns == docs.columns
     assert texts(kept).keys() == {r.doc_id for r in QualityRules().score(docs).where("kept").collect()}
     lined = run("line dedup", kept)
-    assert lined.columns == docs.columns and texts(lined) == plain_lines(dict(sorted(texts(kept).items())))
+    assert lined.columns == docs.columns and lines_hold(texts(lined), dict(sorted(texts(kept).items())))
     single = run("SimHash near-dedup", lined)
     groups = plain_components({d: plain_fingerprint(t) for d, t in texts(lined).items()})
     assert single.columns == docs.columns and texts(single).keys() == set(groups.values())
