@@ -11,6 +11,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
@@ -19,6 +20,8 @@ from .common import is_space, ship, units, utf8
 _MULT = np.uint64(0x9E3779B97F4A7C15)
 _SYMBOLS = np.zeros(256, bool)
 _SYMBOLS[list(b"#*$%&|<>")] = True
+#: Bytes that are summed up at a time, and the longest span whose hash is taken from the sums.
+STEP, LONG_SPAN = 1 << 19, 128
 COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
 
 
@@ -62,6 +65,29 @@ def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     return _POWERS["up"][:n], _POWERS["down"][:n]
 
 
+def byte_hashes(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """Hashes of the spans raw[s:e], which come in order and don't overlap. Bytes are taken in steps, so that the running sums stay small.
+
+    A polynomial modulo 2**64 has different long texts of equal hash that need no chance; spans over LONG_SPAN bytes are therefore hashed apart.
+    """
+    out = np.zeros(len(starts), np.uint64)
+    first = 0
+    while first < len(starts):
+        last = max(first + 1, int(np.searchsorted(ends, starts[first] + STEP, side="right")))
+        a = starts[first]
+        if last == first + 1 and ends[first] - a > LONG_SPAN:
+            out[first] = xxhash.xxh3_64_intdigest(raw[a : ends[first]].tobytes())
+        else:
+            s, e = starts[first:last] - a, ends[first:last] - a
+            part = raw[a : ends[last - 1]]
+            out[first:last] = span_hashes(part, s, e)
+            far = np.flatnonzero(e - s > LONG_SPAN)
+            data = part.tobytes() if len(far) else b""
+            out[first + far] = [xxhash.xxh3_64_intdigest(data[x:y]) for x, y in zip(s[far].tolist(), e[far].tolist(), strict=True)]
+        first = last
+    return out
+
+
 def span_hashes(values: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
     """Hash of values[s:e] for each s, e: equal for equal content, whatever its place."""
     up, _ = powers(len(values) + 1)
@@ -133,14 +159,14 @@ def measure(raw: np.ndarray, at: np.ndarray, ngrams: tuple[int, ...]) -> dict[st
     full = low < high
     line_starts, line_ends, low, high = line_starts[full], line_ends[full], low[full], high[full]
     line_owner = owner[low] if len(low) else low
-    dup = repeated(line_owner, span_hashes(raw, line_starts, line_ends), later_only=True) if len(low) else np.zeros(0, bool)
+    dup = repeated(line_owner, byte_hashes(raw, line_starts, line_ends), later_only=True) if len(low) else np.zeros(0, bool)
     out["n_dup_lines"] = np.bincount(line_owner, weights=dup, minlength=n).astype(np.int64) if len(low) else np.zeros(n, np.int64)
     covered = np.zeros(len(starts) + 1, np.int64)
     np.add.at(covered, low[dup], 1)
     np.add.at(covered, high[dup], -1)
     out["dup_line_chars"] = per_text(word_chars * (np.cumsum(covered)[:-1] > 0))
 
-    hashes = span_hashes(raw, starts, ends) if len(starts) else np.zeros(0, np.uint64)
+    hashes = byte_hashes(raw, starts, ends)
     for size in sorted({3, *ngrams}):
         fits = np.flatnonzero(owner[: len(owner) - size + 1] == owner[size - 1 :]) if len(owner) >= size else np.zeros(0, np.int64)
         grams = span_hashes(hashes, fits, fits + size)
