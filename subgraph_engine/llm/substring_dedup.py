@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .common import input_bytes, ship, units, utf8
-from .quality_rules import span_hashes, word_spans
+from .quality_rules import byte_hashes, span_hashes, word_spans
 
 #: Bytes of packed strings that a bucket holds on average.
 BUCKET_BYTES = 12 << 20
@@ -74,7 +74,7 @@ class SuperKmers:
         if len(starts) < w:
             none = np.zeros(0, np.int64)
             return none.astype(np.uint64), none, none, none, first, begin, norm
-        g = self.grams(span_hashes(raw, starts, ends), owner)
+        g = self.grams(byte_hashes(raw, starts, ends), owner)
         if len(self.hot):
             g = np.where(np.isin(g, self.hot), g | np.uint64(1 << 63), g)
         low = sliding_min(g, w - self.gram + 1)
@@ -102,7 +102,7 @@ def bucket_windows(packed: list[bytes], docs: np.ndarray, at_word: np.ndarray, w
     fits = np.flatnonzero(owner[: len(owner) - width + 1] == owner[width - 1 :])
     own = owner[fits]
     place = fits - first[own]
-    key = span_hashes(span_hashes(raw, starts, ends), fits, fits + width)
+    key = span_hashes(byte_hashes(raw, starts, ends), fits, fits + width)
     order = np.lexsort((at_word[own] + place, docs[own], key))
     same = np.zeros(len(order), bool)
     same[1:] = key[order[1:]] == key[order[:-1]]
@@ -145,7 +145,7 @@ class SubstringDedup:
             for batch in units(batches, text):
                 raw, at = utf8(batch.column(text))
                 starts, ends, _ = word_spans(raw, at)
-                g, n = np.unique(cutter.grams(span_hashes(raw, starts, ends), None), return_counts=True)
+                g, n = np.unique(cutter.grams(byte_hashes(raw, starts, ends), None), return_counts=True)
                 often = n >= max(2, share * n.sum() / 2)
                 total = pa.array([int(n.sum())], pa.int64())
                 yield pa.RecordBatch.from_arrays([pa.array([None], pa.int64()), total], ["gram", "n"])
