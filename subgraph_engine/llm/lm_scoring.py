@@ -31,8 +31,8 @@ SYMBOLS = 257
 BITS = 9
 #: Input bytes for each unit of documents, and for each shard of the trie and the vocabulary.
 UNIT_INPUT, SHARD_INPUT = 6 << 20, 16 << 20
-#: Text bytes whose grams are held at a time.
-STEP_BYTES = 1 << 20
+#: Text bytes whose grams are sorted at a time: few enough for the processor's cache.
+STEP_BYTES = 1 << 18
 
 
 def is_train(id_text: str, folds: int = 7, held: int = 2) -> bool:
@@ -212,10 +212,11 @@ class LmScorer:
                         words[w] = words.get(w, 0) + (n if t else 0)
                 raw, at = utf8(batch.column(text))
                 code, first = gram_codes(lowered(raw), at, order)
-                learn = np.repeat(train, np.diff(first)).astype(np.int64)
-                u, n = sums_by(code, learn)
-                codes.append(u)
-                counts.append(n)
+                learn = np.repeat(train, np.diff(first))
+                u, n = np.unique(code[learn], return_counts=True)
+                other = np.unique(code[~learn])
+                codes += [u, other]
+                counts += [n, np.zeros(len(other), np.int64)]
                 if sum(map(len, codes)) > 4 * len(codes[0]) + 1_000_000:
                     u, n = sums_by(np.concatenate(codes), np.concatenate(counts))
                     codes, counts = [u], [n]
@@ -268,6 +269,7 @@ class LmScorer:
             kinds = [pa.int32(), pa.string(), pa.int32(), pa.binary(), pa.int64()]
             yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in out], k) for i, k in enumerate(kinds)], ["unit", "kind", "shard", "blob", "known"])
 
+        dealt = dealt.repartition(n_units, "unit")
         asked = dealt.groupBy("unit").applyInArrow(ask, "unit int, kind string, shard int, blob binary")
         answers = stored(asked.repartitionById(n_shards, F.col("shard")).mapInArrow(answer, "unit int, kind string, shard int, blob binary, known long"), "lm-answers")
         v = answers.agg(F.sum("known")).first()[0] or 0
@@ -279,14 +281,17 @@ class LmScorer:
             grams, counts = {}, {}
             for r in told.to_pylist():
                 (grams if r["kind"] == "g" else counts)[r["shard"]] = np.frombuffer(expand.decompress(r["blob"]), np.float64 if r["kind"] == "g" else np.int64)
-            batches = list(units(docs_of.to_batches(), text, STEP_BYTES))
             words: set[bytes] = set()
-            code = np.zeros(0, np.int64)
-            for batch in batches:
+            steps = []
+            for batch in units(docs_of.to_batches(), text, STEP_BYTES):
                 raw, at = utf8(batch.column(text))
-                code = np.union1d(code, np.unique(gram_codes(lowered(raw), at, order)[0]))
-                for ws in words_of(batch):
+                c, first = gram_codes(lowered(raw), at, order)
+                u = np.unique(c)
+                in_docs = words_of(batch)
+                for ws in in_docs:
                     words.update(ws)
+                steps.append((u, np.searchsorted(u, c).astype(np.int32), first, in_docs))
+            code = np.unique(np.concatenate([u for u, *_ in steps])) if steps else np.zeros(0, np.int64)
             value = np.zeros(len(code))
             length = code >> 56
             shard = np.where(length > 2, shard_of(code), -1)
@@ -299,18 +304,17 @@ class LmScorer:
             for w in sorted(words):
                 by.setdefault(zlib.crc32(w) % n_shards, []).append(w)
             tally = {w: c for s, ws in by.items() for w, c in zip(ws, counts[s].tolist(), strict=True)}
-            logs = {w: np.log10(c + 1) for w, c in tally.items()}
+            logs = dict(zip(tally, np.log10(np.fromiter(tally.values(), np.int64, len(tally)) + 1).tolist(), strict=True))
             end_log = float(np.log10((end_count if n_train else 0) + 1))
             n_tokens, n_known, base_score, total = [], [], [], []
-            for batch in batches:
-                raw, at = utf8(batch.column(text))
-                c, first = gram_codes(lowered(raw), at, order)
-                v_at = value[np.searchsorted(code, c)]
+            for u, place, first, in_docs in steps:
+                v_at = value[np.searchsorted(code, u)][place]
                 total += np.add.reduceat(v_at, first[:-1]).tolist() if len(first) > 1 else []
-                for ws in words_of(batch):
+                for ws in in_docs:
+                    found = list(map(logs.__getitem__, ws))  # zero for an unseen word alone
                     n_tokens.append(len(ws) + 1)
-                    n_known.append(sum([tally[w] > 0 for w in ws]) + (end_count > 0))
-                    base_score.append(float(sum(map(logs.__getitem__, ws)) + end_log - (len(ws) + 1) * denominator))
+                    n_known.append(len(ws) - found.count(0.0) + (end_count > 0))
+                    base_score.append(float(sum(found) + end_log - (len(ws) + 1) * denominator))
             return pa.table({
                 id: docs_of.column(id), "held_out": pa.array([not t for t in docs_of.column("train").to_pylist()]), "n_tokens": pa.array(n_tokens, pa.int64()), "n_known": pa.array(n_known, pa.int64()),
                 "train_tokens": pa.array([n_train] * len(n_tokens), pa.int64()), "base_score": pa.array(base_score, pa.float64()), "score": pa.array(total, pa.float64()),
@@ -318,4 +322,4 @@ class LmScorer:
 
         fields = [docs.schema[id], T.StructField("held_out", T.BooleanType())] + [T.StructField(c, T.LongType()) for c in ("n_tokens", "n_known", "train_tokens")] + [T.StructField(c, T.DoubleType()) for c in ("base_score", "score")]
         self.forget = lambda: forget(answers)
-        return dealt.groupBy("unit").cogroup(answers.select("unit", "kind", "shard", "blob").groupBy("unit")).applyInArrow(score, T.StructType(fields))
+        return dealt.groupBy("unit").cogroup(answers.select("unit", "kind", "shard", "blob").repartition(n_units, "unit").groupBy("unit")).applyInArrow(score, T.StructType(fields))
