@@ -25,9 +25,46 @@ def main() -> None:
     spark.sparkContext.setLogLevel("ERROR")
     from subgraph_engine.catalog import QUERIES
 
-    QUERIES["w3_path_ej"](spark, folder).write.format("noop").mode("overwrite").save()  # the first query pays for starting
+    from subgraph_engine import workloads as W
+    from subgraph_engine.operators import delta as D
+    from subgraph_engine.operators.edge_at_a_time import edge_at_a_time
+    from subgraph_engine.operators.extend import match
+    from subgraph_engine.pattern import clique, diamond, path, triangle
+    from subgraph_engine.sources import graphs as G
+
     seconds = {}
-    for name in HEADLINES:
+
+    def timed(name, make, share: float = 1.0) -> None:
+        make().write.format("noop").mode("overwrite").save()  # compiles the plan's code
+        took = []
+        for _ in range(2):
+            began = time.perf_counter()
+            make().write.format("noop").mode("overwrite").save()
+            took.append(time.perf_counter() - began)
+        seconds[name] = round(min(took) / share, 3)
+
+    # One-time queries over graphs in memory, their indices built before, as the published runs exclude index time.
+    graph = G.transfer_graph(spark, folder).indexed("grp = 1")
+    counts = lambda df: W.counted(df, df.columns[0])
+    for name, pattern in (("triangle", triangle()), ("diamond", diamond()), ("path", path(2)), ("clique4", clique(4))):
+        timed(f"indexed_{name}_vj", lambda p=pattern: counts(match(graph, p)))
+        timed(f"indexed_{name}_ej", lambda p=pattern: counts(edge_at_a_time(graph, p)))
+    graph.release()
+    # One batch over versions in memory, by each method.
+    versions = W.continuous(spark, folder, 1)
+    versions.tagged.count()
+    for name, pattern in (("triangle", triangle()), ("diamond", diamond())):
+        timed(f"batch_{name}_vj", lambda p=pattern: counts(D.delta_match(versions, p)))
+        timed(f"batch_{name}_ej", lambda p=pattern: counts(D.delta_edge_at_a_time(versions, p)))
+        timed(f"batch_{name}_recompute", lambda p=pattern: counts(D.recompute_diff(versions, p)))
+    versions.release()
+    # The continuous workload to its end in one plan: seconds for each batch.
+    lives = W.lifetimes(spark, folder).persist()
+    batches = lives.where("born > 0").agg({"born": "max"}).first()[0]
+    for name, pattern in (("triangle", triangle()), ("diamond", diamond())):
+        timed(f"all_batches_{name}_each", lambda p=pattern: W.experiment(lives, p), batches)
+    lives.unpersist()
+    for name in HEADLINES:  # from files to result
         began = time.perf_counter()
         QUERIES[name](spark, folder).write.format("noop").mode("overwrite").save()
         seconds[name] = round(time.perf_counter() - began, 3)

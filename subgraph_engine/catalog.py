@@ -19,8 +19,9 @@ from .operators import delta as D
 from .operators.edge_at_a_time import edge_at_a_time, to_sql
 from .operators.extend import match
 from .operators.kernels import gallop_count
-from .pattern import Pattern, Pred, Prop, clique, cycle, diamond, path, triangle
+from .pattern import Pattern, PatternGraph, Pred, Prop, clique, cycle, diamond, path, triangle
 from .plans.bounds import agm_bound
+from .plans.logical import delta_queries, enumerate_orders
 from .sources import graphs as G
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -143,7 +144,7 @@ query("w3_reply_path", "WITH t AS (SELECT conv_id * 1000 + turn AS v, role FROM
 query(
     "w4_group_sweep",
     " UNION ALL ".join(
-        f"SELECT * FROM (WITH {_g1(n)} SELECT {n} AS groups, '{name}' AS pattern, count(*) AS cnt FROM ({to_sql(p, 'g1')}))" for n in (1, 4, 20) for name, p in (("triangle", TR), ("path", PA), ("diamond", DI)) if (n, name) != (1, "diamond")
+        f"SELECT * FROM (WITH {_g1(n)} SELECT {n} AS groups, '{name}' AS pattern, count(*) AS cnt FROM ({to_sql(p, 'g1')}))" for n in (1, 4, 20) for name, p in (("triangle", TR), ("path", PA), ("diamond", DI))
     ),
 )(W.group_sweep)
 _FLOW = "WITH sold AS (SELECT DISTINCT l_orderkey, l_suppkey FROM lineitem), g AS (SELECT CAST(c_nationkey AS BIGINT) AS src, CAST(s_nationkey AS BIGINT) AS dst, count(DISTINCT l_orderkey) AS n_orders FROM sold JOIN orders ON l_orderkey = o_orderkey JOIN customer ON c_custkey = o_custkey JOIN supplier ON s_suppkey = l_suppkey GROUP BY 1, 2)"
@@ -193,6 +194,27 @@ query(
 )(lambda s, d: M.order_report(_graph(s, d), TR, pattern="triangle"))
 
 
+def _order_sql(pattern: PatternGraph, name: str) -> str:
+    """Sums of the sizes of the sub-patterns on the first two, three ... variables of each connected order."""
+    counts: dict[str, str] = {}
+    rows = []
+    for order in enumerate_orders(pattern, True):
+        parts = []
+        for k in range(2, len(order)):
+            inner = tuple(e for e in pattern.edges if {e.src, e.dst} <= set(order[:k]))
+            sub = PatternGraph(inner, (), (), ())
+            key = "n_" + "_".join(sorted(order[:k]))
+            counts[key] = f"{key} AS (SELECT count(*) AS n FROM ({to_sql(sub, 'g1')}))"
+            parts.append(f"(SELECT n FROM {key})")
+        rows.append(f"SELECT '{name}' AS pattern, '{','.join(order)}' AS ordering, true AS connected, CAST({' + '.join(parts)} AS BIGINT) AS cnt")
+    return f"{G1}, {', '.join(counts.values())} {' UNION ALL '.join(rows)}"
+
+
+query("w12_order_diamond", _order_sql(DI, "diamond"))(lambda s, d: M.order_report(_graph(s, d), DI, pattern="diamond"))
+_C4 = cycle(4, grp=1)
+query("w12_order_cycle4", _order_sql(_C4, "cycle4"))(lambda s, d: M.order_report(_graph(s, d), _C4, pattern="cycle4"))
+
+
 @query("c_agm_bounds")
 def _bounds(s, d):
     """The largest possible output for the sizes at hand, and what there is."""
@@ -204,7 +226,7 @@ def _bounds(s, d):
 @query("c_plan_steps")
 def _steps(s, d):
     """Plans of the three triangle delta queries: (query, step, variable, list, edge, version)."""
-    from .plans.logical import delta_queries, plan_rows
+    from .plans.logical import plan_rows
 
     return s.createDataFrame([(q.at, *r) for q in delta_queries(triangle()) for r in plan_rows(q.plan)], "delta string, step int, variable string, list string, edge string, version string")
 
@@ -213,6 +235,47 @@ def _steps(s, d):
 for _t in (1, 2):
     query(f"w6_delta_triangle_b{_t}", _change(_t, triangle(), "a, b, c, sgn"))(lambda s, d, t=_t: D.delta_match(W.continuous(s, d, t), triangle()))
     query(f"w6_delta_diamond_b{_t}", f"SELECT a, sgn, count(*) AS cnt FROM ({_change(_t, diamond(), 'a, sgn')}) GROUP BY a, sgn")(lambda s, d, t=_t: D.delta_match(W.continuous(s, d, t), diamond()).groupBy("a", "sgn").agg(F.count("*").alias("cnt")))
+
+
+def _lives(pattern, name: str | None = None) -> str:
+    """A match lives from the birth of its last edge to the death of its first: what emerges and is deleted in each batch, without delta queries.
+    Partial matches are counted as the delta queries make them."""
+    edges = list(pattern.edges)
+    place: dict[str, str] = {}
+    tests = []
+    for e in edges:
+        for v, c in ((e.src, "src"), (e.dst, "dst")):
+            if v in place:
+                tests.append(f"{place[v]} = {e.name}.{c}")
+            else:
+                place[v] = f"{e.name}.{c}"
+    born, gone = f"greatest({', '.join(f'{e.name}.born' for e in edges)})", f"least({', '.join(f'coalesce({e.name}.gone, 1000000000)' for e in edges)})"
+    lives = f"SELECT {born} AS born, {gone} AS gone FROM {', '.join(f'life AS {e.name}' for e in edges)} WHERE {' AND '.join(tests)}"
+    partial = ["SELECT born AS t FROM life WHERE born > 0 UNION ALL SELECT gone FROM life WHERE gone IS NOT NULL"] * len(edges)
+    live = {"n": "l.born <= dl.t AND (l.gone IS NULL OR l.gone > dl.t)", "c": "l.born < dl.t AND (l.gone IS NULL OR l.gone >= dl.t)"}
+    for q in delta_queries(pattern, vertex_atoms=False):
+        if len(q.plan.steps) > 3:
+            (ref,) = q.plan.steps[2].lists
+            e = pattern.edge(q.at)
+            own = "src" if ref.of == e.src else "dst"
+            partial.append(f"SELECT dl.t FROM dl JOIN life l ON l.{'src' if ref.side == 'out' else 'dst'} = dl.{own} AND {live[ref.version]}")
+    each = (
+        f"WITH {_g1()}, {_RANKED}, last AS (SELECT CAST(ceil(max(rank) / (b * 3 // 4)) AS INTEGER) AS last FROM ranked, size WHERE NOT loaded GROUP BY b), "
+        "life AS (SELECT src, dst, CASE WHEN loaded THEN 0 ELSE CAST(ceil(rank / (b * 3 // 4)) AS INTEGER) END AS born, CASE WHEN loaded AND ceil(rank / (b // 4)) <= last THEN CAST(ceil(rank / (b // 4)) AS INTEGER) END AS gone FROM ranked, size, last), "
+        "dl AS (SELECT born AS t, src, dst FROM life WHERE born > 0 UNION ALL SELECT gone, src, dst FROM life WHERE gone IS NOT NULL), "
+        f"m AS (SELECT * FROM ({lives}) WHERE born < gone), up AS (SELECT born AS t, count(*) AS n FROM m WHERE born > 0 GROUP BY 1), down AS (SELECT gone AS t, count(*) AS n FROM m WHERE gone < 1000000000 GROUP BY 1), "
+        f"p AS (SELECT t, count(*) AS n FROM ({' UNION ALL '.join(partial)}) GROUP BY t), "
+        "each AS (SELECT p.t, coalesce(up.n, 0) AS emerged, coalesce(down.n, 0) AS deleted, p.n AS intermediates FROM p LEFT JOIN up ON up.t = p.t LEFT JOIN down ON down.t = p.t) "
+    )
+    if name:
+        return each + f"SELECT '{name}' AS pattern, count(*) AS batches, round(avg(emerged), 4) AS emerged, round(avg(deleted), 4) AS deleted, round(avg(intermediates), 4) AS intermediates FROM each"
+    return each + "SELECT * FROM each"
+
+
+query("w6_experiment_triangle", _lives(triangle()))(lambda s, d: W.experiment(W.lifetimes(s, d), triangle()))
+query("w6_experiment_diamond", _lives(diamond()))(lambda s, d: W.experiment(W.lifetimes(s, d), diamond()))
+query("w6_average_triangle", _lives(triangle(), "triangle"))(lambda s, d: W.experiment_averages(W.lifetimes(s, d), triangle(), "triangle"))
+query("w6_average_diamond", _lives(diamond(), "diamond"))(lambda s, d: W.experiment_averages(W.lifetimes(s, d), diamond(), "diamond"))
 _B1 = _change(1, triangle(), "a, b, c, sgn")
 query("w6_delta_triangle_g4", _change(1, TR, "a, b, c, sgn"))(lambda s, d: D.delta_match(W.continuous(s, d, 1), TR))
 query("w6_delta_path_b1", f"SELECT b, sgn, count(*) AS cnt FROM ({_change(1, path(2), 'b, sgn')}) GROUP BY b, sgn")(lambda s, d: D.delta_match(W.continuous(s, d, 1), path(2)).groupBy("b", "sgn").agg(F.count("*").alias("cnt")))
@@ -250,8 +313,8 @@ query("w9_cycle3_decreasing", f"{G1}, p AS (SELECT * FROM g1 WHERE type = 'purch
 query("w9_cycle3_delta", _change(2, triangle(), "a, b, c, sgn", "EMERGENCE"))(lambda s, d: D.delta_match(W.continuous(s, d, 2), triangle(), "EMERGENCE"))
 query("w10_down_direct", f"{JOBS} SELECT j, h FROM runs JOIN down USING (h)")(lambda s, d: match(G.job_host_graph(s, d), W.runs_on_down(0)))
 query("w10_down_one_hop", f"{JOBS} SELECT depends.j, i AS i1, h FROM depends JOIN runs ON runs.j = i JOIN down USING (h)")(lambda s, d: match(G.job_host_graph(s, d), W.runs_on_down(1)))
-_HOPS = ["l0 AS (SELECT j, h FROM runs JOIN down USING (h))", *(f"l{k} AS (SELECT DISTINCT depends.j, h FROM l{k - 1} JOIN depends ON i = l{k - 1}.j)" for k in range(1, 6))]
-query("w10_down_closure", f"{JOBS}, {', '.join(_HOPS)} " + " UNION ".join(f"SELECT j, h FROM l{k}" for k in range(6)))(lambda s, d: W.down_closure(G.job_host_graph(s, d), 5))
+_CLOSURE = JOBS.replace("WITH ", "WITH RECURSIVE ", 1)
+query("w10_down_closure", f"{_CLOSURE}, reached AS (SELECT j, h FROM runs JOIN down USING (h) UNION SELECT depends.j, h FROM reached JOIN depends ON i = reached.j) SELECT j, h FROM reached")(lambda s, d: W.down_closure(G.job_host_graph(s, d)))
 query("w10_reach_two_hops", f"{JOBS} SELECT j AS a, i AS z FROM depends UNION SELECT x.j, y.i FROM depends x JOIN depends y ON x.i = y.j")(lambda s, d: W.path_match(G.job_host_graph(s, d), "depends_on", 1, 2))
 query("w10_status_flip_delta", f"{JOBS} SELECT j, h, CASE WHEN s_acctbal < 0 THEN -1 ELSE 1 END AS sgn FROM runs JOIN supplier ON h = s_suppkey * 4 + 2 WHERE s_acctbal >= 0 AND s_suppkey % 10 = 3 OR s_acctbal < 0 AND s_suppkey % 10 = 7")(lambda s, d: D.delta_match(W.status_flips(s, d), W.runs_on_down(0)))
 _ARRIVE = f"{G1}, new AS ({_E1}), cur AS (SELECT * FROM new WHERE src <> 0 AND dst <> 0)"

@@ -31,6 +31,7 @@ class PropertyGraph:
     vertices: DataFrame
     edges: DataFrame
     simple: bool = False  # no two edges share both ends, so that pairs need no dedupe
+    index: tuple[DataFrame, DataFrame] | None = None  # adjacency by source and by target, kept in memory
 
     @classmethod
     def from_frames(cls, vertices: DataFrame | None, edges: DataFrame) -> PropertyGraph:
@@ -47,6 +48,20 @@ class PropertyGraph:
             return PropertyGraph(self.vertices.join(values, key, "left"), self.edges)
         return PropertyGraph(self.vertices, self.edges.join(values, key, "left"))
 
+    def indexed(self, where: Column | str | None = None) -> PropertyGraph:
+        """The distinct pairs of the edges that satisfy `where`, with both adjacency indices, computed now and kept until `release`."""
+        edges = self.edges if where is None else self.edges.where(where)
+        pairs = edges.select("src", "dst").distinct().withColumn("eid", F.xxhash64("src", "dst")).persist()
+        graph = PropertyGraph(self.vertices, pairs, True)
+        index = tuple(graph.adjacency(side).persist() for side in ("out", "in"))
+        for df in (pairs, *index):
+            df.count()
+        return PropertyGraph(self.vertices, pairs, True, index)
+
+    def release(self) -> None:
+        for df in (self.edges, *(self.index or ())):
+            df.unpersist()
+
     @cached_property
     def n_edges(self) -> int:
         """Distinct pairs, counted once; decides whether adjacency may be broadcast."""
@@ -117,14 +132,38 @@ class GraphVersions:
     delta: DataFrame
     new_vertices: DataFrame | None = None
     key: tuple[str, ...] = field(default=("src", "dst"))
+    tagged: DataFrame | None = None  # all edges of Current and New with `_c` and `_n`, whether they are in either
 
     @classmethod
     def of(cls, current: PropertyGraph, updates: DataFrame, new_vertices: DataFrame | None = None) -> GraphVersions:
         key = ("src", "dst") if current.simple or "eid" not in updates.columns else ("src", "dst", "eid")
         return cls(current, normalize_batch(current.edges, updates, key), new_vertices, key)
 
+    @classmethod
+    def held(cls, current: PropertyGraph, updates: DataFrame, new_vertices: DataFrame | None = None) -> GraphVersions:
+        """The same, with the three versions as filters on one relation that a single join of edges and updates makes, and that is kept in
+        memory until `release`."""
+        plain = cls.of(current, updates, new_vertices)
+        key, columns = list(plain.key), current.edges.columns
+        data = [c for c in updates.columns if c not in ("op_seq", "op")]
+        last = updates.groupBy(*key).agg(F.max_by(F.struct("op", *data), "op_seq").alias("u")).select(*[F.col(f"u.{c}").alias(c if c in key else f"_{c}") for c in ("op", *data)])
+        both = current.edges.withColumn("_c", F.lit(True)).join(last, key, "full").withColumn("_c", F.coalesce("_c", F.lit(False)))
+        after = F.when(F.col("_op") == "+", True).when(F.col("_op") == "-", False).otherwise(F.col("_c"))
+        value = lambda c: F.col(c) if c in key else F.when(F.col("_c"), F.col(c)).otherwise(F.col(f"_{c}") if c in data else F.lit(None)).alias(c)
+        tagged = both.select(*[value(c) for c in columns], "_c", after.alias("_n")).where("_c OR _n").persist()
+        version = lambda at: PropertyGraph(current.vertices, tagged.where(at).select(*columns), current.simple)
+        delta = tagged.where("_c <> _n").select(*columns, F.when(F.col("_n"), 1).otherwise(-1).alias("sgn"))
+        return cls(version("_c"), delta, new_vertices, plain.key, tagged)
+
+    def release(self) -> None:
+        if self.tagged is not None:
+            self.tagged.unpersist()
+
     @cached_property
     def new(self) -> PropertyGraph:
+        if self.tagged is not None:
+            vertices = self.new_vertices if self.new_vertices is not None else self.current.vertices
+            return PropertyGraph(vertices, self.tagged.where("_n").select(*self.current.edges.columns), self.current.simple and self.key == ("src", "dst"))
         gone = self.delta.where("sgn < 0").select(*self.key)
         kept = self.current.edges.join(gone, list(self.key), "left_anti").select(*self.current.edges.columns)
         edges = kept.unionByName(self.delta.where("sgn > 0").select(*self.current.edges.columns))

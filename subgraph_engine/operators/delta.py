@@ -60,8 +60,8 @@ def is_small(versions: GraphVersions) -> bool:
 def raw_delta(versions: GraphVersions, pattern: PatternGraph, strategy: str = "auto", direction: str = "ltr", bag: bool = False, small: bool | None = None) -> list[tuple[DeltaQuery, list[DataFrame]]]:
     """Each delta query with its prefixes, before consolidation."""
     small = is_small(versions) if small is None else small
-    if strategy == "auto":
-        strategy = "array" if small and versions.current.n_edges <= BROADCAST_EDGES else "propose_verify"
+    if strategy == "auto":  # the prefixes of a small batch are few: looking up the lengths of lists would cost more than it saves
+        strategy = "static" if small else "propose_verify"
     rels = versioned(versions, pattern, bag, small)
     out = []
     for q in delta_queries(pattern, direction, versions.new_vertices is not None):
@@ -134,12 +134,11 @@ class MaterializedPattern:
 def diamond_only_delta(versions: GraphVersions) -> DataFrame:
     """A detector written for emerging diamonds alone: new edges into or out of the middle, two wedges through different middles or the same."""
     new = versions.new.pairs()
+    first, second = new.select(F.col("src").alias("a"), F.col("dst").alias("m")), new.select(F.col("src").alias("m"), F.col("dst").alias("d"))
     plus = versions.delta.where("sgn > 0").select("src", "dst").distinct()
-    fresh = plus.join(versions.current.pairs(), ["src", "dst"], "left_anti").withColumn("new", F.lit(True))
-    edges = new.join(fresh, ["src", "dst"], "left").withColumn("new", F.coalesce("new", F.lit(False)))
-    wedge = edges.select(F.col("src").alias("a"), F.col("dst").alias("m"), F.col("new").alias("n1")).join(edges.select(F.col("src").alias("m"), F.col("dst").alias("d"), F.col("new").alias("n2")), "m")
-    wedge = wedge.select("a", "m", "d", (F.col("n1") | F.col("n2")).alias("fresh"))
-    hot = wedge.where("fresh").select("a", "d").distinct()
-    near = wedge.join(hot, ["a", "d"], "left_semi")
+    fresh = plus.join(versions.current.pairs(), ["src", "dst"], "left_anti")
+    made = fresh.select(F.col("src").alias("a"), F.col("dst").alias("m")).join(second, "m").unionByName(first.join(fresh.select(F.col("src").alias("m"), F.col("dst").alias("d")), "m")).distinct()
+    hot = made.select("a", "d").distinct()
+    near = hot.join(first, "a").join(second, ["m", "d"]).join(made.withColumn("fresh", F.lit(True)), ["a", "m", "d"], "left").withColumn("fresh", F.coalesce("fresh", F.lit(False)))
     left, right = near.withColumnsRenamed({"m": "b", "fresh": "f1"}), near.withColumnsRenamed({"m": "c", "fresh": "f2"})
     return left.join(right, ["a", "d"]).where("f1 OR f2").select("a", "b", "c", "d", F.lit(1).alias("sgn"))

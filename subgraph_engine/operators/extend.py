@@ -103,6 +103,14 @@ class Relations:
         df = self.versions[version].vertices
         return df.where(condition(df, preds)).select(F.col("vid").alias(var)).distinct()
 
+    def adjacent(self, ref: ListRef, var: str, name: str) -> DataFrame:
+        """(bound variable, sorted array of its neighbours): from the graph's index if the pattern edge has no predicate of its own."""
+        graph = self.versions.get(ref.version) if ref.version != "d" else None
+        pinned = any(pred.op == "=" and pred.args[0].key == "id" for v, pred in self.pattern.vertex_preds if isinstance(pred.args[0], Prop))
+        if graph is not None and graph.index and not self.pattern.edge(ref.edge).preds and not pinned:
+            return graph.index[ref.side == "in"].select(F.col("vid").alias(ref.of), F.col("nbrs").alias(name))
+        return self.oriented(ref, var).groupBy(ref.of).agg(F.array_sort(F.collect_set(var)).alias(name))
+
     def oriented(self, ref: ListRef, var: str) -> DataFrame:
         """The list's relation as (bound variable, new variable, extra columns)."""
         rel = self.edges(ref.edge, ref.version)
@@ -111,25 +119,26 @@ class Relations:
 
 
 def propose_verify(prefix: DataFrame, step: Step, rels: Relations, static: bool = False) -> DataFrame:
+    """prefix with step.var: each prefix takes its candidates from one list, the shortest, and the others verify them.
+
+    All lists are one relation keyed by (list, vertex) for that, so the prefix is computed once and the plan grows by one join for each list.
+    """
     lists = [rels.oriented(r, step.var) for r in step.lists]
+    ofs = [r.of for r in step.lists]
     if static or len(lists) == 1:
-        routes, joined = [prefix], prefix
+        grown, verify = prefix.join(lists[0], ofs[0]), range(1, len(lists))
     else:
-        joined = prefix
-        for i, (ref, rel) in enumerate(zip(step.lists, lists, strict=True)):
-            joined = joined.join(rel.groupBy(ref.of).agg(F.count("*").alias(f"_d{i}")), ref.of)
-        least = F.least(*[f"_d{i}" for i in range(len(lists))])
-        pick = F.coalesce(*[F.when(F.col(f"_d{i}") == least, i) for i in range(len(lists))])
-        routes = [joined.where(pick == i).select(*prefix.columns) for i in range(len(lists))]
-    out = []
-    for i, route in enumerate(routes):
-        grown = route.join(lists[i], step.lists[i].of)
-        for j, rel in enumerate(lists):
-            if j != i:
-                plain = len(rel.columns) == 2
-                grown = grown.join(rel, [step.lists[j].of, step.var], "left_semi" if plain else "inner")
-        out.append(grown)
-    return reduce(DataFrame.unionByName, out)
+        every = reduce(DataFrame.unionByName, [(rel if len(rel.columns) == 2 else rel.select(of, step.var).distinct()).select(F.lit(i).alias("_list"), F.col(of).alias("_at"), step.var) for i, (of, rel) in enumerate(zip(ofs, lists, strict=True))])
+        lengths = every.groupBy("_list", "_at").agg(F.count("*").alias("_n"))
+        routed = prefix
+        for i, of in enumerate(ofs):
+            routed = routed.join(lengths.where(F.col("_list") == i).select(F.col("_at").alias(of), F.col("_n").alias(f"_n{i}")), of)
+        best = F.least(*[F.struct(F.col(f"_n{i}").alias("n"), F.lit(i).alias("list"), F.col(of).alias("at")) for i, of in enumerate(ofs)])
+        routed = routed.select(*prefix.columns, best.alias("_best")).select(*prefix.columns, F.col("_best.list").alias("_list"), F.col("_best.at").alias("_at"))
+        grown, verify = routed.join(every, ["_list", "_at"]).drop("_list", "_at"), range(len(lists))
+    for j in verify:
+        grown = grown.join(lists[j], [ofs[j], step.var], "left_semi" if len(lists[j].columns) == 2 else "inner")
+    return grown
 
 
 def proposals(prefix: DataFrame, step: Step, rels: Relations) -> DataFrame:
@@ -147,7 +156,7 @@ def intersect_arrays(prefix: DataFrame, step: Step, rels: Relations, kernel: str
         return propose_verify(prefix, step, rels)
     columns = prefix.columns
     for i, ref in enumerate(step.lists):
-        adj = rels.oriented(ref, step.var).groupBy(ref.of).agg(F.array_sort(F.collect_set(step.var)).alias(f"_n{i}"))
+        adj = rels.adjacent(ref, step.var, f"_n{i}")
         prefix = prefix.join(F.broadcast(adj) if rels.small else adj, ref.of)
     both = F.array_intersect if kernel == "array" else gallop_arrays
     meet = reduce(both, [F.col(f"_n{i}") for i in range(len(step.lists))])
@@ -229,11 +238,12 @@ def as_pattern(query: str | Query | PatternGraph) -> PatternGraph:
 
 
 def pick_strategy(graph: PropertyGraph, strategy: str) -> tuple[str, bool]:
-    """The strategy to use and whether adjacency may be broadcast. `auto` counts the edges first."""
+    """The strategy to use and whether adjacency may be broadcast: that is for indexed graphs, whose edges are counted. Without an index, `auto`
+    proposes and verifies, and leaves broadcasting to the sizes that are measured at run time."""
     if strategy not in STRATEGIES:
         raise ValueError(f"no strategy {strategy!r}")
     if strategy == "auto":
-        small = graph.n_edges <= BROADCAST_EDGES
+        small = bool(graph.index) and graph.n_edges <= BROADCAST_EDGES
         return ("array" if small else "propose_verify"), small
     return strategy, strategy in ("array", "gallop") and graph.n_edges <= BROADCAST_EDGES
 

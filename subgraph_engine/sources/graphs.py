@@ -124,6 +124,10 @@ def overflow_graph(spark: SparkSession, folder: str) -> PropertyGraph:
     return PropertyGraph(g.vertices, g.edges.select("eid", "src", "dst", "type", extra.alias("extra")))
 
 
+#: Ranges that pairs are ranked in, each apart.
+RANGES = 1000
+
+
 #: Batch sizes of the continuous workload at each scale.
 def batch_size(n_events: int) -> int:
     return 40 if n_events <= 2_000 else 400 if n_events <= 20_000 else 1000
@@ -138,9 +142,12 @@ def loaded_and_batches(pairs: DataFrame) -> DataFrame:
     """pairs with `loaded` and `rank` in its side, from 1: a fixed pseudo-random order."""
     from pyspark.sql import Window
 
-    side = pairs.withColumn("loaded", (F.col("eid") * 19) % 100 < 20)
-    order = Window.partitionBy("loaded").orderBy((F.col("eid") * 7919 + 13) % 1000003, "eid")
-    return side.withColumn("rank", F.row_number().over(order))
+    place = (F.col("eid") * 7919 + 13) % 1000003
+    side = pairs.withColumn("loaded", (F.col("eid") * 19) % 100 < 20).withColumn("_range", F.expr(f"CAST((eid * 7919 + 13) % 1000003 div {1000003 // RANGES + 1} AS INT)"))
+    sizes = side.groupBy("loaded", "_range").agg(F.count("*").alias("n"))  # RANGES rows a side at most
+    before = sizes.select("loaded", "_range", (F.sum("n").over(Window.partitionBy("loaded").orderBy("_range")) - F.col("n")).alias("_before"))
+    inside = F.row_number().over(Window.partitionBy("loaded", "_range").orderBy(place, "eid"))
+    return side.withColumn("_in", inside).join(F.broadcast(before), ["loaded", "_range"]).withColumn("rank", (F.col("_before") + F.col("_in")).cast("int")).drop("_range", "_in", "_before")
 
 
 def batch(ranked: DataFrame, t: int, size: int) -> DataFrame:

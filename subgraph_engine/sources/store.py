@@ -10,6 +10,14 @@ from pyspark.sql import DataFrame, SparkSession
 from ..model import PropertyGraph
 
 
+def cut(df: DataFrame) -> DataFrame:
+    """Compute df once into the folder that all executors share, and go on from there."""
+    sc = df.sparkSession.sparkContext
+    if sc._jsc.sc().getCheckpointDir().isEmpty():
+        sc.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir") or "/tmp/checkpoints")
+    return df.checkpoint()
+
+
 def save_store(graph: PropertyGraph, name: str, buckets: int = 8) -> None:
     """Tables name_out (by src), name_in (by dst) and name_vertices: joins on either end then need no shuffle. buckets: a power of two."""
     for side, key, other in (("out", "src", "dst"), ("in", "dst", "src")):
@@ -34,21 +42,32 @@ class CommitLog:
         return self.jvm.org.apache.hadoop.fs.Path(f"{self.path}/{name}")
 
     def pointer(self) -> dict:
-        if not self.fs.exists(self._path("pointer.json")):
+        """What the pointer of the largest number says. One that is being written has another name, so a crash at any time leaves the one before."""
+        found = self._numbers()
+        if not found:
             return {"snapshot": None, "batches": [], "last": -1}
-        stream = self.fs.open(self._path("pointer.json"))
+        stream = self.fs.open(self._path(f"pointer-{max(found)}.json"))
         try:
             return json.loads(self.jvm.org.apache.commons.io.IOUtils.toString(stream, "UTF-8"))
         finally:
             stream.close()
 
+    def _numbers(self) -> list[int]:
+        if not self.fs.exists(self._path(".")):
+            return []
+        names = [str(x.getPath().getName()) for x in self.fs.listStatus(self._path("."))]
+        return [int(n[8:-5]) for n in names if n.startswith("pointer-") and n.endswith(".json") and n[8:-5].isdigit()]
+
     def _point(self, to: dict) -> None:
-        temporary = self._path(f"pointer-{uuid.uuid4().hex}")
+        temporary = self._path(f"writing-{uuid.uuid4().hex}")
         out = self.fs.create(temporary, True)
         out.write(bytearray(json.dumps(to).encode()))
         out.close()
-        self.fs.delete(self._path("pointer.json"), False)
-        self.fs.rename(temporary, self._path("pointer.json"))
+        found = self._numbers()
+        if not self.fs.rename(temporary, self._path(f"pointer-{max(found, default=0) + 1}.json")):
+            raise RuntimeError("another writer moved the pointer")
+        for old in sorted(found)[:-1]:
+            self.fs.delete(self._path(f"pointer-{old}.json"), False)
 
     def start(self, edges: DataFrame) -> None:
         edges.write.mode("overwrite").parquet(f"{self.path}/snapshot-start")

@@ -10,8 +10,10 @@ from pyspark.sql import functions as F
 from .model import GraphVersions, PropertyGraph
 from .operators.delta import delta_match
 from .operators.extend import as_pattern, match
+from .plans.logical import delta_queries
 from .pattern import Pattern, PatternGraph, Pred, Prop, clique, diamond, path, triangle
 from .sources import graphs as G
+from .sources.store import cut
 
 
 def continuous(spark: SparkSession, folder: str, t: int) -> GraphVersions:
@@ -19,9 +21,59 @@ def continuous(spark: SparkSession, folder: str, t: int) -> GraphVersions:
     graph = G.transfer_graph(spark, folder)
     size = G.batch_size(G.load_table(spark, folder, "events").count())
     ranked = G.loaded_and_batches(G.first_pairs(graph))
-    current = PropertyGraph(graph.vertices, G.current_before(ranked, t, size).persist(), simple=True)
-    versions = GraphVersions.of(current, G.batch(ranked, t, size))
-    return GraphVersions(current, versions.delta.persist(), key=versions.key)
+    current = PropertyGraph(graph.vertices, G.current_before(ranked, t, size), simple=True)
+    return GraphVersions.held(current, G.batch(ranked, t, size))
+
+
+def lifetimes(spark: SparkSession, folder: str) -> DataFrame:
+    """(src, dst, grp, born, gone): the batch that inserts each edge of the continuous workload, 0 if it is loaded, and the one that deletes it,
+    null if none does, over all batches until no edge is pending."""
+    size = G.batch_size(G.load_table(spark, folder, "events").count())
+    ranked = G.loaded_and_batches(G.first_pairs(G.transfer_graph(spark, folder)))
+    plus, minus = size * 3 // 4, size // 4
+    last = ranked.where("NOT loaded").agg(F.ceil(F.max("rank") / plus).alias("last"))
+    batch = F.ceil(F.col("rank") / F.when(F.col("loaded"), minus).otherwise(plus))
+    edges = ranked.crossJoin(F.broadcast(last)).select("src", "dst", "grp", F.when(F.col("loaded"), 0).otherwise(batch).alias("born"), F.when(F.col("loaded") & (batch <= F.col("last")), batch).alias("gone"))
+    return edges.select("src", "dst", "grp", F.col("born").cast("int").alias("born"), F.col("gone").cast("int").alias("gone"))
+
+
+def all_batches(edges: DataFrame, pattern: PatternGraph) -> list[tuple[str, list[DataFrame]]]:
+    """For each delta query its prefixes (t, variables, sgn) for all batches at once, one vertex at a time.
+
+    A batch's version of an atom is a condition on the edges' lifetimes, so one join serves every batch and no version is made.
+    """
+    plus = edges.where("born > 0").select(F.col("born").alias("t"), "src", "dst", F.lit(1).alias("sgn"))
+    delta = plus.unionByName(edges.where("gone IS NOT NULL").select(F.col("gone").alias("t"), "src", "dst", F.lit(-1).alias("sgn")))
+    live = {"n": "born <= t AND (gone IS NULL OR gone > t)", "c": "born < t AND (gone IS NULL OR gone >= t)"}
+    out = []
+    for q in delta_queries(pattern, vertex_atoms=False):
+        e = pattern.edge(q.at)
+        prefix = delta.select("t", F.col("src").alias(e.src), F.col("dst").alias(e.dst), "sgn")
+        prefixes = [prefix]
+        for step in q.plan.steps[2:]:
+            for i, ref in enumerate(step.lists):
+                of, to = ("src", "dst") if ref.side == "out" else ("dst", "src")
+                rel = edges.select(F.col(of).alias(ref.of), F.col(to).alias(step.var), "born", "gone")
+                prefix = prefix.join(rel, [ref.of] if i == 0 else [ref.of, step.var]).where(live[ref.version]).drop("born", "gone")
+            prefixes.append(prefix)
+        out.append((q.at, prefixes))
+    return out
+
+
+def experiment(edges: DataFrame, pattern: PatternGraph) -> DataFrame:
+    """(t, emerged, deleted, intermediates) of every batch that changes anything."""
+    runs = all_batches(edges, pattern)
+    found = reduce(DataFrame.unionByName, [ps[-1].select("t", *pattern.variables, "sgn") for _, ps in runs])
+    net = found.groupBy("t", *pattern.variables).agg(F.sum("sgn").alias("sgn")).where("sgn <> 0")
+    net = net.groupBy("t").agg(F.count_if(F.col("sgn") > 0).alias("emerged"), F.count_if(F.col("sgn") < 0).alias("deleted"))
+    partial = reduce(DataFrame.unionByName, [p.select("t") for _, ps in runs for p in ps[:-1]]).groupBy("t").agg(F.count("*").alias("intermediates"))
+    return partial.join(net, "t", "left").select("t", *[F.coalesce(c, F.lit(0)).cast("long").alias(c) for c in ("emerged", "deleted")], "intermediates")
+
+
+def experiment_averages(edges: DataFrame, pattern: PatternGraph, name: str) -> DataFrame:
+    """Batches, and averages over them."""
+    each = experiment(edges, pattern)
+    return each.agg(F.count("*").alias("batches"), *[F.round(F.avg(c), 4).alias(c) for c in ("emerged", "deleted", "intermediates")]).select(F.lit(name).alias("pattern"), "*")
 
 
 def counted(df: DataFrame, *keys: str) -> DataFrame:
@@ -33,7 +85,7 @@ def group_sweep(spark: SparkSession, folder: str, groups: tuple[int, ...] = (1,
     rows = []
     for n in groups:
         graph = G.transfer_graph(spark, folder, n)
-        for name, pattern in (("triangle", triangle(grp=1)), ("path", path(2, grp=1)), *([("diamond", diamond(grp=1))] if n > 1 else [])):
+        for name, pattern in (("triangle", triangle(grp=1)), ("path", path(2, grp=1)), ("diamond", diamond(grp=1))):
             rows.append(match(graph, pattern).agg(F.count("*").alias("cnt")).select(F.lit(n).alias("groups"), F.lit(name).alias("pattern"), "cnt"))
     return reduce(DataFrame.unionByName, rows)
 
@@ -102,14 +154,22 @@ def path_match(graph: PropertyGraph, types: str, min_hops: int, max_hops: int) -
     return reduce(DataFrame.union, levels).distinct()
 
 
-def down_closure(graph: PropertyGraph, hops: int = 5) -> DataFrame:
-    """(j, h): jobs on a down host, directly or through up to `hops` dependencies. It starts from the few direct jobs and walks back."""
-    found = match(graph, runs_on_down(0)).select("j", "h")
-    depends = graph.edges.where("type = 'depends_on'").select(F.col("src").alias("up"), F.col("dst").alias("j"))
-    levels = [found]
-    for _ in range(hops):
-        levels.append(levels[-1].join(depends, "j").select(F.col("up").alias("j"), "h").distinct())
-    return reduce(DataFrame.union, levels).distinct()
+def down_closure(graph: PropertyGraph, stride: int = 8) -> DataFrame:
+    """(j, h): jobs on a down host, directly or through any number of dependencies.
+
+    It starts from the direct jobs and walks back `stride` hops a round, from what the round before found for the first time, until nothing
+    is new. Each round is cut in the shared folder.
+    """
+    depends = cut(graph.edges.where("type = 'depends_on'").select(F.col("src").alias("up"), F.col("dst").alias("j")))
+    found = front = cut(match(graph, runs_on_down(0)).select("j", "h").distinct())
+    while True:
+        levels = [front]
+        for _ in range(stride):
+            levels.append(levels[-1].join(depends, "j").select(F.col("up").alias("j"), "h"))
+        front = cut(reduce(DataFrame.unionByName, levels[1:]).distinct().join(found, ["j", "h"], "left_anti"))
+        if front.isEmpty():
+            return found
+        found = cut(found.unionByName(front))
 
 
 def status_flips(spark: SparkSession, folder: str) -> GraphVersions:
