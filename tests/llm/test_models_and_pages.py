@@ -132,6 +132,20 @@ def test_markup_that_is_never_main_text():
     assert text_of('<div class="ad">buy<article>text</article>') == ["text"]
 
 
+def test_long_pages_of_open_tags_take_linear_time():
+    import time
+
+    def took(n):
+        began = time.perf_counter()
+        found = text_of("<div><b><i>" * n + "</u></span></em>" * n + "x")
+        assert found == ["x"]
+        return time.perf_counter() - began
+
+    took(1000)
+    assert took(40_000) < 40 * max(took(4_000), 0.02)
+    assert text_of("<p>a" * 100_000) == ["a"] * 100_000
+
+
 def test_repeated_runs_are_boilerplate_but_copied_articles_stay():
     common = " ".join(f"m{i}" for i in range(12))
     pages = [[(False, common), (False, " ".join(f"p{k}w{i}" for i in range(40)))] for k in range(5)]
