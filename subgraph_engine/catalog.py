@@ -111,6 +111,9 @@ query("f_boolean_property", f"{_DOCS} SELECT src AS a, dst AS b FROM e JOIN v ON
 # -- one-time queries ------------------------------------------------------------------------------------------------------------------
 for _name, _strategy in (("w1_triangle_vj", "auto"), ("w1_triangle_vj_propose", "propose_verify"), ("w1_triangle_vj_static", "static"), ("w1_triangle_vj_array", "array"), ("w1_triangle_vj_gallop", "gallop"), ("w1_triangle_vj_hypercube", "hypercube")):
     query(_name, SQL_TR)(lambda s, d, x=_strategy: match(_graph(s, d), TR, strategy=x))
+query("w1_triangle_cost_order", SQL_TR)(lambda s, d: match(_graph(s, d), TR, order="cost"))
+query("w1_triangle_unfused", SQL_TR)(lambda s, d: match(_graph(s, d), TR.unfused()).select("a", "b", "c").distinct())
+query("w2_diamond_indexed", SQL_DI)(lambda s, d: W.counted(match(_graph(s, d).indexed("grp = 1"), diamond()), "a"))
 query("w1_triangle_g20", f"WITH {_g1(20)} {to_sql(TR, 'g1')}")(lambda s, d: match(_graph(s, d, 20), TR))
 query("w1_triangle_ej", SQL_TR)(lambda s, d: edge_at_a_time(_graph(s, d), TR))
 query("w1_triangle_instances", f"{G1} SELECT * FROM ({to_sql(TR, 'g1')}) WHERE a <= b AND a <= c")(lambda s, d: match(_graph(s, d), triangle(grp=1), unique_instances=True))
@@ -215,15 +218,18 @@ _C4 = cycle(4, grp=1)
 query("w12_order_cycle4", _order_sql(_C4, "cycle4"))(lambda s, d: M.order_report(_graph(s, d), _C4, pattern="cycle4"))
 
 
-@query("c_agm_bounds")
+@query("c_agm_bounds", f"{G1}, e AS ({_E1}), n AS (SELECT count(*) AS n FROM e) SELECT p AS pattern, n AS edges, round(pow(n, x), 2) AS bound FROM n, (VALUES ('triangle', 1.5), ('diamond', 2.0), ('path', 2.0), ('cycle4', 2.0), ('clique4', 2.0)) t(p, x)")
 def _bounds(s, d):
     """The largest possible output for the sizes at hand, and what there is."""
     n = _graph(s, d).edges.where("grp = 1").select("src", "dst").distinct().count()
-    rows = [(name, n, float(agm_bound(p, {e.name: n for e in p.edges}))) for name, p in (("triangle", TR), ("diamond", DI), ("path", PA), ("cycle4", cycle(4)), ("clique4", clique(4)))]
+    rows = [(name, n, round(float(agm_bound(p, {e.name: n for e in p.edges})), 2)) for name, p in (("triangle", TR), ("diamond", DI), ("path", PA), ("cycle4", cycle(4)), ("clique4", clique(4)))]
     return s.createDataFrame(rows, "pattern string, edges long, bound double")
 
 
-@query("c_plan_steps")
+_STEPS = (("e1", 1, "a", "scan", "", ""), ("e1", 2, "b", "out(a)", "e1", "d"), ("e1", 3, "c", "out(b)", "e2", "c"), ("e1", 3, "c", "in(a)", "e3", "c"), ("e2", 1, "b", "scan", "", ""), ("e2", 2, "c", "out(b)", "e2", "d"), ("e2", 3, "a", "in(b)", "e1", "n"), ("e2", 3, "a", "out(c)", "e3", "c"), ("e3", 1, "c", "scan", "", ""), ("e3", 2, "a", "out(c)", "e3", "d"), ("e3", 3, "b", "out(a)", "e1", "n"), ("e3", 3, "b", "in(c)", "e2", "n"))
+
+
+@query("c_plan_steps", "SELECT * FROM (VALUES " + ", ".join(str(x) for x in _STEPS) + ") t(delta, step, variable, list, edge, version)")
 def _steps(s, d):
     """Plans of the three triangle delta queries: (query, step, variable, list, edge, version)."""
     from .plans.logical import plan_rows
@@ -458,7 +464,7 @@ def _both(s, d) -> DataFrame:
 query("sc_array_intersect", _NB.format("INTEGER"))(lambda s, d: _both(s, d).select("src", "dst", F.size(F.array_intersect("n", "m")).alias("common")))
 query("u_gallop_count", _NB.format("BIGINT"))(lambda s, d: _both(s, d).select("src", "dst", gallop_count("n", "m").alias("common")))
 query("sc_array_filter_struct", f"{G1} SELECT src AS vid, count(*) FILTER (k > 50) AS high FROM g1 GROUP BY src")(lambda s, d: _graph(s, d).adjacency("out", keep=("k",)).select("vid", F.size(F.filter("nbrs", lambda x: x["k"] > 50)).cast("long").alias("high")))
-query("sc_hash_shard")(lambda s, d: _e1(s, d).groupBy(F.pmod(F.xxhash64("src"), F.lit(16)).alias("shard")).agg(F.count("*").alias("cnt")))
+query("sc_hash_shard", f"{_EW} SELECT substr(md5(CAST(src AS VARCHAR)), 1, 1) AS shard, count(*) AS cnt FROM e GROUP BY 1")(lambda s, d: _e1(s, d).groupBy(F.substring(F.md5(F.col("src").cast("string").cast("binary")), 1, 1).alias("shard")).agg(F.count("*").alias("cnt")))
 query("st_tumbling_matches", "SELECT date_trunc('hour', ts) AS start, count(*) AS cnt FROM events GROUP BY 1")(lambda s, d: G.load_table(s, d, "events").groupBy(F.window("ts", "1 hour").alias("w")).agg(F.count("*").alias("cnt")).select(F.col("w.start").cast("timestamp_ntz").alias("start"), "cnt"))
 query("st_sliding_matches", "SELECT start, count(*) AS cnt FROM (SELECT unnest([date_trunc('hour', ts), date_trunc('hour', ts) - INTERVAL 1 HOUR]) AS start FROM events) GROUP BY 1")(
     lambda s, d: G.load_table(s, d, "events").groupBy(F.window("ts", "2 hours", "1 hour").alias("w")).agg(F.count("*").alias("cnt")).select(F.col("w.start").cast("timestamp_ntz").alias("start"), "cnt")

@@ -249,15 +249,20 @@ def pick_strategy(graph: PropertyGraph, strategy: str) -> tuple[str, bool]:
 
 
 def match(
-    graph: PropertyGraph, query: str | Query | PatternGraph, order: list[str] | None = None, strategy: str = "auto", distinct_vertices: bool | list[tuple[str, str]] = False, bag: bool = False, unique_instances: bool = False, allow_cross: bool = False
+    graph: PropertyGraph, query: str | Query | PatternGraph, order: list[str] | str | None = None, strategy: str = "auto", distinct_vertices: bool | list[tuple[str, str]] = False, bag: bool = False, unique_instances: bool = False, allow_cross: bool = False
 ) -> DataFrame:
     """All instances of a pattern, one row of vertex ids each; in bag mode, and where residual filters read edges, with edge ids too.
 
+    order: the variables, or 'cost' to break ties of the default order by the average lengths of their lists.
     Homomorphisms unless distinct_vertices; unique_instances keeps one row of each set that the pattern's symmetries map onto each other.
     """
     pattern = as_pattern(query)
     if distinct_vertices:
         pattern = pattern.all_distinct() if distinct_vertices is True else PatternGraph(pattern.edges, pattern.vertex_preds, pattern.residual, tuple(distinct_vertices))
+    if order == "cost":
+        from ..functions.measures import degree_costs
+
+        order = choose_order(pattern, cost=degree_costs(graph, pattern))
     strategy, small = pick_strategy(graph, strategy)
     if strategy == "hypercube":
         from .hypercube import hypercube

@@ -133,6 +133,11 @@ class PatternGraph:
                     out[q.owner].append(q.key)
         return out
 
+    def unfused(self) -> PatternGraph:
+        """The pattern with the edges' own predicates kept apart, as filters after the step that binds the edge: what fusing them into the lists saves."""
+        edges = tuple(PEdge(e.name, e.src, e.dst) for e in self.edges)
+        return PatternGraph(edges, self.vertex_preds, self.residual + tuple(p for e in self.edges for p in e.preds), self.distinct)
+
     def all_distinct(self) -> PatternGraph:
         v = self.variables
         return PatternGraph(self.edges, self.vertex_preds, self.residual, tuple((a, b) for i, a in enumerate(v) for b in v[i + 1 :]))
