@@ -36,12 +36,9 @@ def main() -> None:
 
     def timed(name, make, share: float = 1.0) -> None:
         make().write.format("noop").mode("overwrite").save()  # compiles the plan's code
-        took = []
-        for _ in range(2):
-            began = time.perf_counter()
-            make().write.format("noop").mode("overwrite").save()
-            took.append(time.perf_counter() - began)
-        seconds[name] = round(min(took) / share, 3)
+        began = time.perf_counter()
+        make().write.format("noop").mode("overwrite").save()
+        seconds[name] = round((time.perf_counter() - began) / share, 3)
 
     # One-time queries over graphs in memory, their indices built before, as the published runs exclude index time.
     graph = G.transfer_graph(spark, folder).indexed("grp = 1")
