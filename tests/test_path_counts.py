@@ -1,6 +1,5 @@
 import random
 import re
-from collections import Counter
 
 import pytest
 
@@ -36,3 +35,13 @@ def test_diamonds_are_counted_without_a_row_for_each(spark, monkeypatch, few):
     got = W.experiment(edges, diamond())
     assert {r.t: (r.emerged, r.deleted) for r in got.collect() if r.emerged or r.deleted} == plain_changes(rows)
     assert not re.search(r"Aggregate \[t#\d+, a#\d+", got._jdf.queryExecution().optimizedPlan().toString())
+
+
+def test_averages_follow_from_the_counts(spark):
+    """Two middles between 1 and 4 in batch 1, the first goes in batch 2: 1 + 3 diamonds, then 3 fewer."""
+    rows = [(1, 2, 0, 2), (2, 4, 1, None), (1, 3, 1, None), (3, 4, 1, None)]
+    edges = spark.createDataFrame(rows, "src long, dst long, born int, gone int")
+    assert plain_changes(rows) == {1: (4, 0), 2: (0, 3)}
+    got = W.experiment_averages(edges, diamond(), "diamond")
+    assert [(r.pattern, r.batches, r.emerged, r.deleted) for r in got.collect()] == [("diamond", 2, 2.0, 1.5)]
+    assert not re.search(r"Aggregate \[t#\d+, a#\d+", got._jdf.queryExecution().optimizedPlan().toString())
