@@ -45,3 +45,14 @@ def test_averages_follow_from_the_counts(spark):
     got = W.experiment_averages(edges, diamond(), "diamond")
     assert [(r.pattern, r.batches, r.emerged, r.deleted) for r in got.collect()] == [("diamond", 2, 2.0, 1.5)]
     assert not re.search(r"Aggregate \[t#\d+, a#\d+", got._jdf.queryExecution().optimizedPlan().toString())
+
+
+def test_parts_of_one_supplier_are_counted_and_not_paired(spark, data):
+    from subgraph_engine.catalog import ORACLES, QUERIES
+
+    from .llm.helpers import oracle
+
+    got = QUERIES["w2_diamond_trade"](spark, f"{data}/sf0.001")
+    names = ("customer", "part", "supplier", "orders", "lineitem")
+    assert sorted(str(sorted(r.asDict().items())) for r in got.collect()) == oracle(ORACLES["w2_diamond_trade"], f"{data}/sf0.001", names)
+    assert " q#" not in got._jdf.queryExecution().optimizedPlan().toString()
