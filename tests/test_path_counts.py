@@ -5,7 +5,9 @@ import pytest
 
 from subgraph_engine import workloads as W
 from subgraph_engine.operators import paths
-from subgraph_engine.pattern import diamond
+from subgraph_engine.operators.extend import match
+from subgraph_engine.pattern import diamond, path, triangle
+from subgraph_engine.sources.graphs import transfer_graph
 
 
 def plain_changes(edges):
@@ -56,3 +58,13 @@ def test_parts_of_one_supplier_are_counted_and_not_paired(spark, data):
     names = ("customer", "part", "supplier", "orders", "lineitem")
     assert sorted(str(sorted(r.asDict().items())) for r in got.collect()) == oracle(ORACLES["w2_diamond_trade"], f"{data}/sf0.001", names)
     assert " q#" not in got._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_sweep_makes_no_row_for_a_diamond(spark, data):
+    got = W.group_sweep(spark, f"{data}/sf0.001", (1, 4))
+    assert {(r.groups, r.pattern): r.cnt for r in got.collect()} == {(n, name): match_count(spark, f"{data}/sf0.001", n, p) for n in (1, 4) for name, p in (("triangle", triangle(grp=1)), ("path", path(2, grp=1)), ("diamond", diamond(grp=1)))}
+    assert " d#" not in got._jdf.queryExecution().optimizedPlan().toString()
+
+
+def match_count(spark, folder, groups, pattern):
+    return match(transfer_graph(spark, folder, groups), pattern, strategy="static").count()
