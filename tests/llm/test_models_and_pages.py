@@ -161,3 +161,20 @@ def test_odd_pages(spark):
     got = sorted((str(r.page_id), r.text, r.n_chars) for r in HtmlExtraction().apply(d).collect())
     assert got == [("1", "", 0), ("2", "", 0), ("2", "", 0), ("None", "hi", 2)]
     assert HtmlExtraction().apply(d.limit(0)).count() == 0
+
+
+def test_runs_are_counted_over_all_groups_of_a_host(spark, monkeypatch):
+    """Two pages of a host share a menu that no tag tells; others have none. Groups of two pages would mostly part them."""
+    from subgraph_engine.llm import html_extraction
+
+    own = lambda k: " ".join(f"p{k}w{i}" for i in range(40))
+    menu = lambda k: " ".join(f"m{k // 2}x{i}" for i in range(12))
+    pages = [(k, f"http://h.example/{k}", f"<div>{menu(k)}</div><p>{own(k)}</p>") for k in range(40)]
+    notice = " ".join(f"n{i}" for i in range(12))
+    pages += [(100 + k, f"http://i.example/{k}", f"<article><p>{notice}</p><p>{own(k)}</p></article>") for k in range(40)]
+    table = spark.createDataFrame(pages, "page_id long, url string, html string")
+    for group, counted in ((2, 5), (256, 8192)):
+        monkeypatch.setattr(html_extraction, "GROUP_PAGES", group)
+        monkeypatch.setattr(html_extraction, "COUNTED_PAGES", counted, raising=False)
+        got = {r.page_id: r.text for r in HtmlExtraction().apply(table).collect()}
+        assert got == {k: own(k % 100) for k, _, _ in pages}, group
