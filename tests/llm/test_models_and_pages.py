@@ -178,3 +178,17 @@ def test_runs_are_counted_over_all_groups_of_a_host(spark, monkeypatch):
         monkeypatch.setattr(html_extraction, "COUNTED_PAGES", counted, raising=False)
         got = {r.page_id: r.text for r in HtmlExtraction().apply(table).collect()}
         assert got == {k: own(k % 100) for k, _, _ in pages}, group
+
+
+def test_counted_runs_travel_in_less_than_their_hashes():
+    import numpy as np
+
+    from subgraph_engine.llm.html_extraction import pack_counts, unpack_counts
+
+    rng = np.random.default_rng(2)
+    for keys in (np.array([], np.uint64), np.array([0, 2**64 - 1], np.uint64), np.unique(rng.integers(0, 2**64, 20_000, dtype=np.uint64))):
+        counts = rng.integers(1, 3, len(keys)) if len(keys) < 3 else np.where(rng.random(len(keys)) < 0.01, 70_000, 1)
+        packed = pack_counts(keys, counts)
+        got = unpack_counts(packed)
+        assert got[0].tolist() == keys.tolist() and got[1].tolist() == counts.tolist()
+    assert len(packed) < 7.5 * len(keys)
