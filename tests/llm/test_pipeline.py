@@ -3,7 +3,8 @@ from subgraph_engine.llm.common import table
 from subgraph_engine.llm.decontamination import Decontamination
 from subgraph_engine.llm.quality_rules import QualityRules
 
-from .test_near_duplicates import lines_hold, plain_components, plain_fingerprint
+from .helpers import docs as table_of
+from .test_near_duplicates import lines_hold, near_lines, normal, plain_components, plain_fingerprint, plain_lines
 
 
 def test_stages_equal_brute_force(spark, data, tmp_path):
@@ -32,3 +33,13 @@ def test_stages_equal_brute_force(spark, data, tmp_path):
     assert clean.columns == docs.columns and texts(clean).keys() == texts(single).keys() - leaks
     last = run("BPE encoding and decoding", clean)
     assert last.count() == clean.count() and {"n_tokens", "ids_sha256", "decoded_sha256"} <= set(last.columns)
+
+
+def test_line_stage_misses_no_link(spark, data):
+    """Every second word misspelt: near by the rule, but with no blocks of a fingerprint in common."""
+    base = " ".join(f"{w}{i}" for i, w in enumerate("harbour window forest engine candle mirror silver garden copper bridge".split()))
+    near = " ".join(w[:-1] + "q" if i % 2 else w for i, w in enumerate(base.split()))
+    assert near_lines(normal(base), normal(near))
+    texts = [base, near, "something else\n" + base.replace("window1", "widow1").replace("engine3", "engin3")]
+    got = {r.doc_id: r.text for r in dict(corpus_pipeline.STAGES)["line dedup"](spark, table_of(spark, texts), f"{data}/sf0.001").collect()}
+    assert got == plain_lines(dict(enumerate(texts))) and got[1] == ""
