@@ -60,6 +60,23 @@ def test_parts_of_one_supplier_are_counted_and_not_paired(spark, data):
     assert " q#" not in got._jdf.queryExecution().optimizedPlan().toString()
 
 
+@pytest.mark.parametrize("few", [300, 3_000_000])
+def test_parts_of_one_supplier_travel_packed(spark, data, monkeypatch, few):
+    """Equal to the SQL in one cell and in many, from one pass over the sold lines, with no edges written in between."""
+    from subgraph_engine.catalog import ORACLES, QUERIES
+
+    from .llm.helpers import oracle
+
+    monkeypatch.setattr(paths, "PACKED_EDGES", few)
+    monkeypatch.setattr(paths, "PACK_ROWS", few)
+    monkeypatch.setattr(paths, "PATHS", few)
+    got = QUERIES["w2_diamond_trade"](spark, f"{data}/sf0.001")
+    names = ("customer", "part", "supplier", "orders", "lineitem")
+    assert sorted(str(sorted(r.asDict().items())) for r in got.collect()) == oracle(ORACLES["w2_diamond_trade"], f"{data}/sf0.001", names)
+    plan = got._jdf.queryExecution().optimizedPlan().toString()
+    assert "LogicalRDD" not in plan and plan.count("l_suppkey#") and len(re.findall(r"Relation \[.*l_suppkey", plan)) == 1
+
+
 def test_sweep_makes_no_row_for_a_diamond(spark, data):
     got = W.group_sweep(spark, f"{data}/sf0.001", (1, 4))
     assert {(r.groups, r.pattern): r.cnt for r in got.collect()} == {(n, name): match_count(spark, f"{data}/sf0.001", n, p) for n in (1, 4) for name, p in (("triangle", triangle(grp=1)), ("path", path(2, grp=1)), ("diamond", diamond(grp=1)))}
